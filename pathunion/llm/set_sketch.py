@@ -6,11 +6,11 @@ with the Jaccard similarity; equal bands make candidates, a joint likelihood of
 similarity, and what passes is verified on the full sets.
 
 Scale. Equal shingle sets collapse first, so a group of copies is one class. In a band bucket each class is compared
-with one leader (linear, never all pairs); those links are contracted to components. Buckets that still hold several
-components are compared in blocks of bounded size, only across components, and only pairs whose likelihood estimate
-comes near the threshold leave a block. So each pair of a bucket is decided by its verified link, its shared
-component, or its estimate: no cap, nothing dropped. Joins on a hot leader or bucket are plain equi-joins that adaptive
-execution splits.
+with one leader (linear, never all pairs); those links are contracted to components. Where the members of a leader's
+buckets are still of several components, they meet block by block on their full sets, only across components, and a
+block gives out a forest of the links it finds. So each pair of a bucket is decided exactly or lies in one component
+already: no cap, nothing dropped, and no table of pairs. Joins on a hot leader or bucket are plain equi-joins that
+adaptive execution splits.
 
 Defined results: null, empty or blank text has an empty set and links with nothing (two empty texts neither); fewer
 words than a shingle make one shingle of all of them; repeated rows with one key are one vertex of the graph; extra
@@ -133,29 +133,44 @@ def _estimated(threshold: float, m: int):
     return run
 
 
-def _across(threshold: float, m: int):
-    """Block against block: pairs of different components whose estimate is near the threshold."""
-    least = threshold - slack(threshold, m)
+def _across(percent: int):
+    """Block against block on full sets: links between different components, as a forest (no more rows than members)."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("id").drop_duplicates("id")
-        ids, comp, n = pdf["id"].to_numpy(), pdf["comp"].to_numpy(), pdf["n"].to_numpy().astype(float)
-        s = np.frombuffer(b"".join(pdf["sketch"]), dtype=np.uint16).reshape(-1, m)
-        near = least - 0.1  # share of equal registers that no pair above `least` falls short of
+        pdf = pdf.sort_values("id").drop_duplicates("id").reset_index(drop=True)
+        ids, comp = pdf["id"].to_numpy(), pdf["comp"].to_numpy()
+        values, at = np.unique(comp, return_inverse=True)
+        few = np.flatnonzero(at != np.bincount(at).argmax())  # members of the largest component meet the others from their side
+        n = pdf["s"].map(len).to_numpy()
+        owner = np.repeat(np.arange(len(ids)), n)
+        grams, col, df = np.unique(np.concatenate(pdf["s"].to_list()), return_inverse=True, return_counts=True)
+        shared = df[col] > 1
+        owner, col = owner[shared], np.cumsum(df > 1)[col[shared]] - 1
+        order = np.argsort(col, kind="stable")
+        owner, col = owner[order], col[order]
+        both = np.zeros((len(few), len(ids)), dtype=np.float32)
+        for lo in range(0, int(col[-1]) + 1 if len(col) else 0, 8192):
+            i, j = np.searchsorted(col, [lo, lo + 8192])
+            m = np.zeros((len(ids), 8192), dtype=np.float32)
+            m[owner[i:j], col[i:j] - lo] = 1
+            both += m[few] @ m.T
+        inter = both.astype(np.int64)
+        ok = (100 * inter >= percent * (n[few][:, None] + n[None, :] - inter)) & (at[few][:, None] != at[None, :])
+        root = np.arange(len(values))
         out_a, out_b = [], []
-        values, counts = np.unique(comp, return_counts=True)
-        large = values[counts.argmax()] if len(values) else None
-        few = np.flatnonzero(comp != large)
-        for i in few:  # rows of the largest component meet the others from the others' side
-            other = np.flatnonzero((comp != comp[i]) & ((comp == large) | (ids > ids[i])))
-            other = other[np.minimum(n[other], n[i]) >= least * np.maximum(n[other], n[i])]
-            if not len(other):
-                continue
-            other = other[(s[other] == s[i]).mean(1) >= near]
-            if len(other):
-                ok = estimate(np.broadcast_to(s[i], (len(other), m)), s[other], np.full(len(other), n[i]), n[other]) >= least
-                out_a += [ids[i]] * int(ok.sum())
-                out_b += ids[other[ok]].tolist()
+
+        def find(x: int) -> int:
+            while root[x] != x:
+                root[x] = root[root[x]]
+                x = root[x]
+            return x
+
+        for r, c in zip(*np.nonzero(ok), strict=True):
+            x, y = find(at[few[r]]), find(at[c])
+            if x != y:
+                root[max(x, y)] = min(x, y)
+                out_a.append(ids[few[r]])
+                out_b.append(ids[c])
         return pd.DataFrame({"a": np.array(out_a, dtype=np.int64), "b": np.array(out_b, dtype=np.int64)})
 
     return run
@@ -179,7 +194,7 @@ def verify(pairs: DataFrame, docs: DataFrame, k: int, threshold: tuple[int, int]
     return both.where(F.lit(threshold[1]) * F.col("i") >= F.lit(threshold[0]) * (F.size("sa") + F.size("sb") - F.col("i"))).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = 5, percent: int = 80, block: int = 256) -> DataFrame:
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = 5, percent: int = 80, block: int = 512, block_grams: int = 1 << 20) -> DataFrame:
     """(key, n_shingles, component_id, kept) per row of docs; links where 100 * intersection >= percent * union."""
     threshold = percent / 100
     bands = bands_for(threshold)
@@ -191,27 +206,24 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", k:
     # min(id) twice, not first(sketch): one row of a class carries its sketch
     reps = stage(sk.join(member.where("id = rep").select("id").distinct(), "id").select("id", "n", "sketch").dropDuplicates(["id"]), "reps")
     buckets = reps.select("id", "sketch").mapInArrow(_band_keys(m, ROWS), "bucket long, id long")
-    buckets = stage(buckets, "bands")
     shared = buckets.groupBy("bucket").agg(F.min("id").alias("lead"), F.count("*").alias("n_in")).where("n_in > 1")
-    shared = stage(buckets.join(shared, "bucket"), "shared")
-    pairs = shared.where("id != lead").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
+    pairs = buckets.join(shared, "bucket").where("id != lead").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
+    pairs = stage(pairs, "pairs")
     side = lambda x: reps.select(F.col("id").alias(x), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"))
     stars = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(_estimated(threshold, m), "a long, b long")
-    stars = stage(stars, "stars")
     links = stage(verify(stars, ids, k, (percent, 100)), "links")
-    first = stage(components(links), "first")
-    # buckets that hold several components go through once more, in blocks
-    at = shared.join(first, "id", "left").select("bucket", "id", "n_in", F.coalesce("component", "id").alias("comp"))
-    open_ = at.groupBy("bucket").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 != c1").select("bucket")
-    at = at.join(open_, "bucket").where("n_in > 2")
-    n_blocks = F.ceil(F.col("n_in") / block).cast("int")
-    at = at.withColumn("_nb", n_blocks).withColumn("_x", F.pmod(F.xxhash64("id"), F.col("_nb")).cast("int"))
-    at = at.withColumn("_o", F.explode(F.sequence(F.lit(0), F.col("_nb") - 1)))
-    at = at.select("bucket", F.least("_x", "_o").alias("i"), F.greatest("_x", "_o").alias("j"), "id", "comp").join(reps, "id")
-    more = at.groupBy("bucket", "i", "j").applyInPandas(_across(threshold, m), "a long, b long")
-    more = more.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    more = stage(more.join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "more")
-    links = links.unionByName(verify(more, ids, k, (percent, 100)))
+    first = components(links)
+    # All members of the buckets of one leader meet in blocks where they are still of several components.
+    at = pairs.unionByName(pairs.select("a", F.col("a").alias("b")).distinct()).select(F.col("a").alias("lead"), F.col("b").alias("id"))
+    at = at.join(first, "id", "left").select("lead", "id", F.coalesce("component", "id").alias("comp")).join(reps.select("id", "n"), "id")
+    open_ = at.groupBy("lead").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count("*").alias("rows"), F.sum("n").alias("grams")).where("c0 != c1 and rows > 2")
+    n_blocks = F.greatest(F.ceil(F.col("rows") / block), F.ceil(F.col("grams") / block_grams)).cast("int")
+    at = stage(at.join(open_.select("lead", n_blocks.alias("_nb")), "lead").select("lead", "id", "comp", "_nb"), "open")
+    sets = ids.join(at.select("id").distinct(), "id", "left_semi").dropDuplicates(["id"]).mapInArrow(_sets(k), "id long, s array<long>")
+    at = at.withColumn("_x", F.pmod(F.xxhash64("id"), F.col("_nb")).cast("int")).withColumn("_o", F.explode(F.sequence(F.lit(0), F.col("_nb") - 1)))
+    at = at.select("lead", F.least("_x", "_o").alias("i"), F.greatest("_x", "_o").alias("j"), "id", "comp").join(stage(sets, "opensets"), "id")
+    more = stage(at.groupBy("lead", "i", "j").applyInPandas(_across(percent), "a long, b long"), "more")
+    links = links.unionByName(more)
     final = components(links).withColumnRenamed("id", "rep")
     out = member.join(final, "rep", "left").select("id", "n", F.coalesce("component", "rep", "id").alias("component_id"))
     return out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), "component_id", (F.col("id") == F.col("component_id")).alias("kept"))
