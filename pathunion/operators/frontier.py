@@ -68,6 +68,8 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
         table = table.unionAll(v.select(F.lit(s).alias("label"), *((F.col("src"), F.col("dst")) if s[0] != "^" else (F.col("dst").alias("src"), F.col("src").alias("dst")))))
     kinds = {m.kind for p in plans for m in p.moves}
     sides = [table.select(F.lit(k).alias("kind"), "label", F.col(a).alias("key"), F.col(b).alias("other")) for k, a, b in (("append", "src", "dst"), ("prepend", "dst", "src")) if k in kinds]
+    if not sides:  # plans that read a view and walk nothing
+        sides = [table.select(F.lit("append").alias("kind"), "label", F.col("src").alias("key"), F.col("dst").alias("other"))]
     adjacent = sides[0] if len(sides) == 1 else sides[0].unionAll(sides[1])
     adjacent = stage(adjacent, "adjacent")
     offset, first = {}, 0
