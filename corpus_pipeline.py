@@ -22,7 +22,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that many documents of one source hold go; the source stands for the host."""
-    out = drop_boilerplate(docs, "source", "text", ratio=0.02, min_pages=5)
+    out = drop_boilerplate(docs, "source", "text", ratio=0.08, min_pages=5)
     return out.withColumn("n_chars", F.length("text").cast("long")).select(docs.columns)
 
 
