@@ -42,7 +42,7 @@ def fill_targets(sizes: list[int], weights: list[int], most: float = 3.0) -> lis
                 out[i] = left * weights[i] / w
             break
         for i in full:
-            out[i] = most * sizes[i]
+            out[i] = float(most * sizes[i])
         left -= sum(out[i] for i in full)
         open_ = [i for i in open_ if i not in set(full)]
     return out
