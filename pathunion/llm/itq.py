@@ -71,37 +71,70 @@ def _entries(mean: np.ndarray, proj: np.ndarray, tables: int, width: int):
     return run
 
 
-def _rerank(least: float, width: int):
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        t, bucket = int(pdf["t"].iloc[0]), np.uint64(pdf["bucket"].iloc[0])
-        i, j = int(pdf["i"].iloc[0]), int(pdf["j"].iloc[0])
-        pdf = pdf.sort_values("id").drop_duplicates("id")
-        ids, w, x = pdf["id"].to_numpy(), pdf["w"].to_numpy(), _unit(pdf["v"])
-        code, chunk = pdf["code"].to_numpy().view(np.uint64), pdf["x"].to_numpy()
-        ok = x @ x.T >= least
-        np.fill_diagonal(ok, False)
-        if i != j:
-            ok &= chunk[:, None] != chunk[None, :]
-        a, b = np.nonzero(np.triu(ok))
-        mask = np.uint64((1 << width) - 1)
+def _rerank_cell(least: float, width: int, t: int, bucket: np.uint64, ids: np.ndarray, w: np.ndarray, x: np.ndarray, code: np.ndarray, chunk: np.ndarray, across: bool):
+    """(ids with links, links counted, root) of one chunk against one chunk; x holds unit vectors."""
+    mask = np.uint64((1 << width) - 1)
+    near = np.triu(x @ x.T >= least, 1)
+    if across:
+        near &= chunk[:, None] != chunk[None, :]
+    a, b = np.nonzero(near)
+    if len(a):
         sub = lambda c, k: (c >> np.uint64(k * width)) & mask
-        here = (np.maximum(sub(code[a], t), sub(code[b], t)) == bucket) & (np.bitwise_count(sub(code[a], t) ^ sub(code[b], t)) <= 1)
+        here = (np.maximum(sub(code[a], t), sub(code[b], t)) == bucket) & (np.bitwise_count(sub(code[a], t) ^ sub(code[b], t)) <= 1) & (ids[a] != ids[b])
         for k in range(t):
             here &= np.bitwise_count(sub(code[a], k) ^ sub(code[b], k)) > 1
         a, b = a[here], b[here]
-        links, root = np.zeros(len(ids), dtype=np.int64), np.arange(len(ids))
-        np.add.at(links, a, w[b])
-        np.add.at(links, b, w[a])
-        while True:
-            new = root.copy()
-            np.minimum.at(new, a, root[b])
-            np.minimum.at(new, b, root[a])
-            new = new[new]
-            if (new == root).all():
-                break
-            root = new
-        hit = links > 0
-        return pd.DataFrame({"id": ids[hit], "n": links[hit], "root": ids[root[hit]]})
+    if not len(a):
+        return None
+    links, root = np.zeros(len(ids), dtype=np.int64), np.arange(len(ids))
+    np.add.at(links, a, w[b])
+    np.add.at(links, b, w[a])
+    while True:
+        new = root.copy()
+        np.minimum.at(new, a, root[b])
+        np.minimum.at(new, b, root[a])
+        new = new[new]
+        if (new == root).all():
+            break
+        root = new
+    hit = links > 0
+    return ids[hit], links[hit], ids[root[hit]]
+
+
+def _rerank(least: float, width: int):
+    """Over rows sorted by cell: one cell after the other, the last one of a batch waiting for the next batch."""
+    cell = ["label", "t", "bucket", "i", "j"]
+
+    def cells(pdf: pd.DataFrame) -> pd.DataFrame:
+        x = _unit(pdf["v"])
+        ids, w, code, chunk = (pdf[c].to_numpy() for c in ("id", "w", "code", "x"))
+        code = code.view(np.uint64)
+        new = np.ones(len(pdf), dtype=bool)
+        keys = [pdf[c].to_numpy() for c in cell]
+        new[1:] = np.any([k[1:] != k[:-1] for k in keys], axis=0)
+        at = np.append(np.flatnonzero(new), len(pdf))
+        out = [
+            r
+            for p, q in zip(at, at[1:], strict=False)
+            if q - p > 1 and (r := _rerank_cell(least, width, int(keys[1][p]), np.uint64(keys[2][p]), ids[p:q], w[p:q], x[p:q], code[p:q], chunk[p:q], keys[3][p] != keys[4][p]))
+        ]
+        got = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [np.zeros(0, np.int64)] * 3
+        return pd.DataFrame({"id": got[0], "n": got[1], "root": got[2]})
+
+    def run(batches):
+        held = None
+        for pdf in batches:
+            if not len(pdf):
+                continue
+            pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
+            last = pdf[cell].iloc[-1]
+            tail = (pdf[cell] == last).all(axis=1).to_numpy()
+            cut = len(pdf) - int(tail[::-1].argmin()) if not tail.all() else 0
+            held = pdf.iloc[cut:]
+            if cut:
+                yield cells(pdf.iloc[:cut])
+        if held is not None:
+            yield cells(held)
 
     return run
 
@@ -133,7 +166,8 @@ def near_vectors(vectors: DataFrame, key: str = "vec_id", embedding: str = "embe
     busy = entries.groupBy(*cell).agg(F.count("*").alias("n"), F.max("own").alias("any")).where("n > 1 and any").select(*cell, F.ceil(F.col("n") / chunk).cast("int").alias("c"))
     met = entries.join(busy, cell).withColumn("x", F.pmod(F.xxhash64("id"), F.col("c")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("c") - 1)))
     met = met.select("label", "t", "bucket", F.least("x", "o").alias("i"), F.greatest("x", "o").alias("j"), "x", "id", "code").join(reps.drop("label"), "id")
-    found = stage(met.groupBy("label", "t", "bucket", "i", "j").applyInPandas(_rerank(least, width), "id long, n long, root long"), "links")
+    met = met.repartition("label", "t", "bucket", "i", "j").sortWithinPartitions("label", "t", "bucket", "i", "j", "id")
+    found = stage(met.mapInPandas(_rerank(least, width), "id long, n long, root long"), "links")
     links = found.groupBy("id").agg(F.sum("n").alias("n"))
     comp = components(found.select(F.col("id").alias("a"), F.col("root").alias("b")))
     per_class = classes.join(links.withColumnRenamed("id", "rep"), "rep", "left").join(comp.withColumnRenamed("id", "rep"), "rep", "left")
