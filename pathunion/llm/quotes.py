@@ -6,9 +6,8 @@ the original of its outermost quote that matches an earlier message, or else the
 plain answers are branches; a conversation is put out branch by branch, so each message follows the one it answers.
 
 Scale. Originals are one row per (conversation, hash) by a partially aggregated minimum, so a passage that thousands
-wrote matches one row and no group is expanded. Neighbours and positions come from blocks of 1,024 turns, so a
-conversation that holds a third of all rows is spread out; branches are found by pointer jumping, log2 of the longest
-chain in rounds, staged.
+wrote matches one row and no group is expanded. Neighbours, branches and positions come from blocks of 1,024 turns and
+a prefix over the blocks, so a conversation that holds a third of all rows is spread out.
 
 Defined results: null text is an empty message; a null conversation is one of its own; a null turn answers nothing and
 comes last; rows that repeat (conversation, turn) share links; a quote that no earlier message wrote links nothing but
@@ -107,16 +106,14 @@ def link_quotes(messages: DataFrame, conv: str = "conv_id", turn: str = "turn",
     turns = turns.select("conv", "turn", F.coalesce("near", "last_before").alias("previous"))
     turns = turns.join(by_quote, _same("conv", "c2") & (F.col("turn") == F.col("t2")), "left")
     turns = turns.select("conv", "turn", "previous", "quoted_turn", F.coalesce("quoted_turn", "previous").alias("parent_turn"))
-    starts = F.col("previous").isNull() | (F.col("quoted_turn") < F.col("previous"))
-    # branch: the first turn of the chain of plain answers, by pointer jumping
-    chain = stage(turns.withColumn("up", F.when(F.coalesce(starts, F.lit(False)), F.col("turn")).otherwise(F.col("previous"))), "chain")
-    while True:
-        up = chain.select(F.col("conv").alias("c3"), F.col("turn").alias("t3"), F.col("up").alias("up2"))
-        after = stage(chain.join(up, _same("conv", "c3") & (F.col("up") == F.col("t3"))).drop("c3", "t3").withColumn("moved", F.col("up2") != F.col("up")).drop("up").withColumnRenamed("up2", "up"), "chain")
-        moved = after.where("moved").limit(1).count()
-        chain = after.drop("moved")
-        if not moved:
-            break
+    # branch: the latest turn so far that starts one, since a plain answer goes on where the turn before it is
+    starts = F.coalesce(F.col("previous").isNull() | (F.col("quoted_turn") < F.col("previous")), F.lit(False))
+    turns = stage(turns.withColumn("_s", F.when(starts, F.col("turn"))).withColumn("block", F.floor(F.col("turn") / BLOCK)), "turns")
+    tops = turns.groupBy("conv", "block").agg(F.max("_s").alias("top"))
+    tops = tops.select(F.col("conv").alias("c3"), F.col("block").alias("b3"), F.max("top").over(before).alias("top_before"))
+    so_far = Window.partitionBy("conv", "block").orderBy("turn").rowsBetween(Window.unboundedPreceding, 0)
+    chain = turns.withColumn("_n", F.max("_s").over(so_far)).join(tops, _same("conv", "c3") & (F.col("block") == F.col("b3")))
+    chain = stage(chain.select("conv", "turn", "quoted_turn", "parent_turn", F.coalesce("_n", "top_before").alias("up")), "chain")
     # positions: branches in order of their first turn, turns in order inside, by prefix sums over blocks
     cell = chain.withColumn("bb", F.floor(F.col("up") / BLOCK)).withColumn("tb", F.floor(F.col("turn") / BLOCK))
     sums = cell.groupBy("conv", "bb", "up", "tb").agg(F.count("*").alias("n"))
