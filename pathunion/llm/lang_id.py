@@ -136,7 +136,7 @@ def steps(codes: np.ndarray, v: Vocabulary, pieces: Pieces) -> Iterator[tuple[in
     for e in range(1, codes.shape[1] + 1):
         c = codes[:, e - 1].astype(np.uint64) + np.uint64(1)
         for b in range(max(0, e - v.longest), e):
-            h[b] = (h[b] if b in h else np.uint64(0xCBF29CE484222325)) * pieces.M + c
+            h[b] = (h[b] if b in h else np.full(len(c), 0xCBF29CE484222325, dtype=np.uint64)) * pieces.M + c
             ids = pieces.find(h[b])
             rows = np.flatnonzero(ids != pieces.none)
             if len(rows):

@@ -201,7 +201,7 @@ def _as_spans(d: np.ndarray, p: np.ndarray, length: int) -> pa.RecordBatch:
     new = np.ones(len(d), dtype=bool)
     new[1:] = (d[1:] != d[:-1]) | (p[1:] > p[:-1] + 1)
     at = np.flatnonzero(new)
-    end = np.append(at[1:], len(d)) - 1
+    end = np.append(at[1:], len(d))[: len(at)] - 1
     return pa.RecordBatch.from_arrays([pa.array(d[at], pa.int64()), pa.array(p[at].astype(np.int64)), pa.array(p[end].astype(np.int64) + length)], ["doc", "lo", "hi"])
 
 
