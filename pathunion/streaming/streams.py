@@ -127,7 +127,8 @@ def st_interval_join(s, d):
 def match(df: DataFrame, dfa: Fa) -> DataFrame:
     """(user_id, event_id) where some run of a user's events ending here is accepted; state: the live automaton states.
 
-    Events of a batch are taken in event order; a user silent for 30 days is forgotten.
+    Events of a batch are taken in event order; a user silent for 30 days of event time is forgotten,
+    and rows later than the watermark are dropped.
     """
     move = {(a, x): b for a, x, b in dfa.moves}
 
@@ -143,10 +144,10 @@ def match(df: DataFrame, dfa: Fa) -> DataFrame:
             if live & dfa.accept:
                 hits.append(e)
         state.update((sorted(live),))
-        state.setTimeoutDuration(30 * 24 * 3600 * 1000)
+        state.setTimeoutTimestamp(max(int(pdf["ts"].max().timestamp() * 1000), state.getCurrentWatermarkMs()) + 30 * 24 * 3600 * 1000)
         yield pd.DataFrame({"user_id": [key[0]] * len(hits), "event_id": hits}).astype("int64")
 
-    return df.select("user_id", "ts", "event_id", "event_type").groupBy("user_id").applyInPandasWithState(step, "user_id long, event_id long", "live array<int>", "append", "ProcessingTimeTimeout")
+    return df.withWatermark("ts", "1 hour").select("user_id", "ts", "event_id", "event_type").groupBy("user_id").applyInPandasWithState(step, "user_id long, event_id long", "live array<int>", "append", "EventTimeTimeout")
 
 
 @query(f"SELECT DISTINCT src - {KINDS['user'] * UNIT} AS user_id, dst - {KINDS['event'] * UNIT} AS event_id FROM ({answers_sql(named('w7'))}) a")
