@@ -16,10 +16,13 @@ repeated rows are packed as often as they come; an empty table gives no pieces;
 
 from __future__ import annotations
 
+import gc
 import heapq
+import json
 import os
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -39,44 +42,130 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+class _Recent:
+    """A bounded memo in two generations: what is used stays, what is not goes with the older generation."""
+
+    def __init__(self, most: int):
+        self.most, self.now, self.old = most, {}, {}
+
+    def missing(self, words: set[str]) -> list[str]:
+        """Those that are in neither generation; those of the older one move on."""
+        now, old = self.now, self.old
+        out = [w for w in words if w not in now]
+        if old:
+            now.update({w: old[w] for w in out if w in old})
+            out = [w for w in out if w not in old]
+        return out
+
+    def turn(self) -> None:
+        if len(self.now) > self.most:
+            self.old, self.now = self.now, {}
+
+
+def _alphabet() -> dict[str, int]:
+    """The printable characters that byte-level vocabularies write bytes with: printable Latin-1 as itself, then the rest."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in set(plain)]
+    return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
+
+
+class _Letters:
+    """The vocabulary's merges on words of letters alone, by a merge engine that has no cost per call.
+
+    The end of a word is a byte of its own that joins its last byte before any other merge; a token's rank is the place
+    of the merge that makes it.
+    """
+
+    def __init__(self, path: str):
+        import tiktoken
+
+        with open(path, encoding="utf-8") as f:
+            model = json.load(f)["model"]
+        byte, suffix = _alphabet(), model["end_of_word_suffix"]
+
+        def raw(token: str) -> bytes:
+            end = token.endswith(suffix) and token != suffix
+            return bytes(byte[c] for c in (token[: -len(suffix)] if end else token)) + b"\xff" * end
+
+        ranks = {bytes([b]): b for b in range(256)}
+        ranks |= {bytes([b, 255]): 256 + b for b in range(255)}
+        for pair in model["merges"]:
+            a, b = pair if isinstance(pair, list) else pair.split(" ")
+            ranks.setdefault(raw(a) + raw(b), len(ranks))
+        ids = {}
+        for token, i in model["vocab"].items():
+            if all(c in byte for c in token.removesuffix(suffix)):
+                ids[raw(token)] = i
+        self.table = np.full(max(ranks.values()) + 1, 0xFFFFFFFF, dtype="<u4")
+        for t, r in ranks.items():
+            self.table[r] = ids.get(t, 0xFFFFFFFF)
+        self.core = tiktoken.Encoding("letters", pat_str=r"[^\n]+", mergeable_ranks=ranks, special_tokens={})._core_bpe
+
+    def __call__(self, words: list[str]) -> list[bytes]:
+        single, table = self.core.encode_single_piece, self.table
+        got = [single(w.encode() + b"\xff") for w in words]
+        n = np.fromiter(map(len, got), dtype=np.int64, count=len(got))
+        flat = table[np.fromiter(chain.from_iterable(got), dtype=np.int64, count=int(n.sum()))].tobytes()
+        cut = np.concatenate([[0], np.cumsum(n) * 4]).tolist()
+        return [flat[a:b] for a, b in zip(cut, cut[1:])]
+
+
 class WordIds:
     """Ids of a text by words: this tokenizer drops white space, and none of its pieces crosses it.
 
-    Words are looked up in a bounded memo of the worker; a word that is new is encoded without its trailing
-    punctuation, which is a piece of its own whenever a letter or digit stands before it.
+    Words are looked up in a bounded memo of the worker. A word's trailing punctuation is a piece of its own whenever
+    a letter or digit stands before it, and case is folded by the tokenizer, so only lower-case stems are encoded;
+    folding is done here for characters below 256 alone, where it maps one to one and leaves composed forms alone.
+    Stems of such letters are one piece and take the merges directly; anything else goes through the tokenizer.
     """
 
-    def __init__(self, path: str, most: int = 500_000):
+    def __init__(self, path: str, words: int = 900_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # one core for each task
         from tokenizers import Tokenizer
 
-        self.tok, self.most, self.memo = Tokenizer.from_file(path), most, {}
+        self.tok, self.letters, self.memo = Tokenizer.from_file(path), _Letters(path), _Recent(words)
 
     def _encode(self, words: list[str]) -> list[bytes]:
         return [np.array(e.ids, dtype="<u4").tobytes() for e in self.tok.encode_batch(words, add_special_tokens=False)]
 
-    def _learn(self, words: set[str]) -> None:
-        if len(self.memo) + 2 * len(words) > self.most:
-            self.memo.clear()
-        whole, cut = [], []
+    def _learn(self, words: list[str]) -> None:
+        """Puts words that are new into the memo, their stems encoded in batches."""
+        plain, other, parts = {}, {}, []
         for w in words:
             stem = w.rstrip(_TAIL)
-            (cut if 0 < len(stem) < len(w) and stem.lower()[-1].isalnum() and "<|" not in w else whole).append((w, stem))
-        parts = {p for w, stem in cut for p in (stem, w[len(stem) :]) if p not in self.memo}
-        fresh = list(dict.fromkeys([w for w, _ in whole] + sorted(parts)))
-        for at in range(0, len(fresh), 4096):
-            self.memo.update(zip(fresh[at : at + 4096], self._encode(fresh[at : at + 4096]), strict=True))
-        for w, stem in cut:
-            self.memo[w] = self.memo[stem] + self.memo[w[len(stem) :]]
+            tail = w[len(stem) :]
+            low = stem.lower()
+            if tail and (not low or not low[-1].isalnum() or "<|" in w):
+                stem, tail, low = w, "", w.lower()
+            if not (stem.isascii() or max(stem) < "\u0100") or "<|" in w:
+                low = stem
+                other[low] = b""
+            elif low.isalpha():
+                plain[low] = b""
+            else:
+                other[low] = b""
+            if tail:
+                other[tail] = b""
+            parts.append((low, tail))
+        if plain:
+            plain = dict(zip(plain, self.letters(list(plain)), strict=True))
+        rest = list(other)
+        for at in range(0, len(rest), 4096):
+            plain.update(zip(rest[at : at + 4096], self._encode(rest[at : at + 4096]), strict=True))
+        self.memo.now.update(zip(words, [plain[s] + plain[t] if t else plain[s] for s, t in parts], strict=True))
 
     def __call__(self, texts: list[str | None]) -> Iterator[np.ndarray]:
         """ids with the end token, text by text."""
         end = np.array([END], dtype="<u4").tobytes()
-        for t in texts:
-            words = (t or "").split()
-            if new := {w for w in words if w not in self.memo}:
+        for lo in range(0, len(texts), 256):
+            split = [(t or "").split() for t in texts[lo : lo + 256]]
+            self.memo.turn()
+            new = self.memo.missing(set().union(*split))
+            if new:
                 self._learn(new)
-            yield np.frombuffer(b"".join(map(self.memo.__getitem__, words)) + end, dtype="<u4")
+            of = self.memo.now.__getitem__
+            for words in split:
+                yield np.frombuffer(b"".join(map(of, words)) + end, dtype="<u4")
 
 
 def tokenizer(path: str) -> WordIds:
@@ -171,12 +260,13 @@ class _Packer:
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
-def pack(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int = CAPACITY, group_windows: int = 96, piece: int = 512, play: int = 8, tokenizer_path: str | None = None, with_ids: bool = False) -> DataFrame:
+def pack(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int = CAPACITY, group_windows: int = 64, piece: int = 512, play: int = 8, tokenizer_path: str | None = None, with_ids: bool = False) -> DataFrame:
     """One row per piece; with_ids adds the ids themselves as array<int>."""
     path = tokenizer_path or default_tokenizer()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids_of = tokenizer(path)
+        gc.disable()  # nothing here makes cycles, and the memo is large to walk
         packer = _Packer(capacity, group_windows, piece, play)
         sequence = TaskContext.get().partitionId() << 36
         rows: list[tuple] = []
