@@ -135,7 +135,8 @@ def _best_condition(bad: list[dict], good: list[dict], bins: int) -> Condition |
     base, best, found = math.log2(p0 / (p0 + n0)), 1e-9, None
     for f in FEATURES:
         values = sorted({r[f] for r in bad} | {r[f] for r in good})
-        cuts = [values[int(i * (len(values) - 1) / bins)] for i in range(bins)] if len(values) > bins else values[:-1]
+        at_ = [int(i * (len(values) - 1) / bins) for i in range(bins)] if len(values) > bins else range(len(values) - 1)
+        cuts = [(values[i] + values[i + 1]) / 2 for i in at_]  # halfway between neighbours: neither class lies on a cut
         xs = sorted([(r[f], 1) for r in bad] + [(r[f], 0) for r in good])
         at = p = n = 0
         for cut in dict.fromkeys(cuts):
