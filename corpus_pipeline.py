@@ -37,8 +37,8 @@ def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of sequences of 2,048 tokens."""
-    return pack(docs)
+    """Pieces of sequences of 2,048 tokens; a small memo, as earlier stages have filled the executors' heaps."""
+    return pack(docs, memo=100_000)
 
 
 STAGES = [("quality", quality), ("lines", lines), ("near_dedup", near_dedup), ("mixing", mixing), ("packing", packing)]

@@ -168,9 +168,11 @@ class WordIds:
                 yield np.frombuffer(b"".join(map(of, words)) + end, dtype="<u4")
 
 
-def tokenizer(path: str) -> WordIds:
-    if _state.get("path") != path:
-        _state.update(path=path, ids=WordIds(path))
+def tokenizer(path: str, words: int) -> WordIds:
+    """The worker's tokenizer with a memo of `words` words, twice at most."""
+    if _state.get("key") != (path, words):
+        _state.clear()
+        _state.update(key=(path, words), ids=WordIds(path, words))
     return _state["ids"]
 
 
@@ -260,12 +262,15 @@ class _Packer:
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
-def pack(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int = CAPACITY, group_windows: int = 64, piece: int = 512, play: int = 8, tokenizer_path: str | None = None, with_ids: bool = False) -> DataFrame:
-    """One row per piece; with_ids adds the ids themselves as array<int>."""
+def pack(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int = CAPACITY, group_windows: int = 64, piece: int = 512, play: int = 8, tokenizer_path: str | None = None, with_ids: bool = False, memo: int = 900_000) -> DataFrame:
+    """One row per piece; with_ids adds the ids themselves as array<int>.
+
+    memo bounds the words whose ids a worker holds (about 0.2 KB each): it trades memory for time and changes no result.
+    """
     path = tokenizer_path or default_tokenizer()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids_of = tokenizer(path)
+        ids_of = tokenizer(path, memo)
         gc.disable()  # nothing here makes cycles, and the memo is large to walk
         packer = _Packer(capacity, group_windows, piece, play)
         sequence = TaskContext.get().partitionId() << 36

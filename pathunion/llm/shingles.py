@@ -6,7 +6,7 @@ import numpy as np
 import xxhash
 
 _C = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93], dtype=np.uint64)
-_MEMO_MAX = 400_000
+_MEMO_MAX = 100_000
 
 
 class _Memo(dict):
