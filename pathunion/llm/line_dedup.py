@@ -3,7 +3,8 @@
 A line is boilerplate on a host when more than `ratio` of the host's pages hold it (and at least `min_pages` do).
 Lines travel as two 64-bit hashes, counted with map-side combine, so a hot host or line meets no single task; only the
 boilerplate hashes of a host come back, an array that can't exceed (lines of a page / ratio), and every page filters
-its own lines in place: texts are never exploded and put together again.
+its own lines in place: texts are never exploded and put together again. Pages meet those arrays by host and a salt of
+their text, so a host with a third of all pages is dealt to `salts` tasks at least.
 
 Defined results: lines are trimmed of white space for comparison, blank lines are kept and never counted; a line
 repeated in one page counts once for it; null texts stay null and count as pages without lines; a null host is a host
@@ -43,12 +44,14 @@ def boilerplate(pages: DataFrame, host: str, text: str, ratio: float = 0.3, min_
     return kept.groupBy("h").agg(F.collect_list(F.struct("a", "b")).alias("lines"))
 
 
-def drop_boilerplate(pages: DataFrame, host: str, text: str, ratio: float = 0.3, min_pages: int = 5, keep_stats: bool = False) -> DataFrame:
+def drop_boilerplate(pages: DataFrame, host: str, text: str, ratio: float = 0.3, min_pages: int = 5, keep_stats: bool = False, salts: int = 16) -> DataFrame:
     """All rows and columns of pages, `text` without boilerplate lines; with keep_stats, _n_lines and _n_dropped too."""
     cols = pages.columns
     low = boilerplate(pages, host, text, ratio, min_pages).select(F.col("h").alias("_bp_h"), F.col("lines").alias("_bp_lines"))
-    packed = pages.select(F.struct(*[pages[c] for c in cols]).alias("_row"), F.col(host).alias("_h"))
-    got = packed.join(low, F.col("_h").eqNullSafe(F.col("_bp_h")), "left")
+    low = low.withColumn("_bp_s", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    salt = F.pmod(F.xxhash64(F.col(text)), F.lit(salts)).cast("int")
+    packed = pages.select(F.struct(*[pages[c] for c in cols]).alias("_row"), F.col(host).alias("_h"), salt.alias("_salt"))
+    got = packed.join(low, F.col("_h").eqNullSafe(F.col("_bp_h")) & (F.col("_salt") == F.col("_bp_s")), "left")
     lines = _lines(F.col("_row")[text])
     is_low = lambda x: _filled(x) & F.array_contains(F.col("_bp_lines"), _hash(x))
     left = F.when(F.col("_bp_lines").isNull(), F.col("_row")[text]).otherwise(F.array_join(F.filter(lines, lambda x: ~is_low(x)), "\n"))
