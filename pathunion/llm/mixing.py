@@ -82,8 +82,8 @@ def _best_fit(pdf: pd.DataFrame) -> pd.DataFrame:
     return pdf.assign(_take=np.array(take, dtype=bool))[["_k", "_take"]]
 
 
-def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000) -> tuple[DataFrame, DataFrame]:
-    """(per document: key, size, source_size, target, times, taken), (draws: key, draw, shard, shuffle_key)."""
+def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000) -> tuple[DataFrame, DataFrame]:
+    """(per document: key, _s, sid, block, _k, size, source_size, target, times, taken), (per block: sid, block, _shards by draw)."""
     spark = docs.sparkSession
     base = stage(docs.select(F.col(key), F.col(source).alias("_s"), word_count(F.col(text)).alias("size"), F.xxhash64(F.lit(seed), F.col(key)).alias("_k")), "mix")
     rows = base.groupBy("_s").agg(F.sum("size").alias("words"), F.count("*").alias("docs")).limit(max_sources + 1).collect()
@@ -107,9 +107,9 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     kept = kept.withColumn("part", F.when(F.col("_b") + F.col("w") <= F.col("rest"), "whole").when(F.col("_b") < F.col("rest"), "edge").otherwise("none"))
     kept = stage(kept.select("sid", "block", "part", (F.col("rest") - F.col("_b")).alias("_left"), "passes"), "mixblocks")
     edge = lit.join(kept.where("part = 'edge'").select("sid", "block", "_left"), ["sid", "block"]).select("sid", "_left", "size", "_k")
-    chosen = edge.groupBy("sid").applyInPandas(lambda p: _best_fit(p), "_k long, _take boolean").where("_take").select("_k").distinct()
+    chosen = edge.groupBy("sid").applyInPandas(lambda p: _best_fit(p).assign(sid=p["sid"].iloc[0])[["sid", "_k", "_take"]], "sid int, _k long, _take boolean").where("_take").select("sid", "_k").distinct()
     got = lit.join(kept.where("part = 'whole'").select("sid", "block", F.lit(1).alias("_w")), ["sid", "block"], "left")
-    got = got.join(chosen.withColumn("_e", F.lit(1)), "_k", "left")
+    got = got.join(chosen.withColumn("_e", F.lit(1)), ["sid", "_k"], "left")
     times = F.col("passes") + F.coalesce("_w", F.lit(0)) + F.when(F.col("passes") < most, F.coalesce("_e", F.lit(0))).otherwise(0)
     per_doc = got.withColumn("times", F.least(times, F.lit(most)).cast("int")).withColumn("taken", F.col("times") * F.col("size"))
     # Draws: pass by pass, blocks in the seeded order of that pass; disjoint runs of them go to the shards.
@@ -124,9 +124,24 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     at = Window.partitionBy("sid").orderBy("draw", F.xxhash64(F.lit(seed), "sid", "draw", "block"), "block")
     placed = draws.withColumn("_n", F.row_number().over(at) - 1).join(F.broadcast(bounds), "sid")
     placed = placed.select("sid", "block", "draw", F.size(F.filter("bounds", lambda b: b <= F.col("_n"))).alias("shard"))
-    runs = per_doc.where("times > 0").select(key, "sid", "block", "_k", "times").withColumn("draw", F.explode(F.sequence(F.lit(1), F.col("times"))))
-    runs = runs.join(placed, ["sid", "block", "draw"]).select(key, "draw", "shard", F.xxhash64(F.lit(seed), "shard", "_k", "draw").alias("shuffle_key"))
-    return per_doc.select(key, "size", "source_size", "target", "times", "taken"), runs
+    runs = placed.groupBy("sid", "block").agg(F.sort_array(F.collect_list(F.struct("draw", "shard"))).alias("_shards"))
+    runs = stage(runs.select("sid", "block", F.transform("_shards", lambda x: x["shard"]).alias("_shards")), "mixdeal")
+    return per_doc.select(key, "_s", "sid", "block", "_k", "size", "source_size", "target", "times", "taken"), runs
+
+
+def _drawn(rows: DataFrame, runs: DataFrame, seed: int) -> DataFrame:
+    """Rows with the shard and the shuffle key of each of their draws, in the order of the draws; none has empty arrays."""
+    shards = F.when(F.col("times") > 0, F.slice("_shards", F.lit(1), F.col("times"))).otherwise(F.array().cast("array<int>"))
+    out = rows.join(runs, ["sid", "block"], "left").withColumn("shards", shards).drop("_shards")
+    return out.withColumn("shuffle_keys", F.transform("shards", lambda s, i: F.xxhash64(F.lit(seed), s, "_k", (i + 1).cast("int"))))
+
+
+def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000) -> tuple[DataFrame, DataFrame]:
+    """(per document: key, size, source_size, target, times, taken, shards, shuffle_keys), (draws: key, draw, shard, shuffle_key)."""
+    per_doc, runs = _deal(docs, key, text, source, shards, seed, block_docs, most, max_sources)
+    taken = _drawn(per_doc, runs, seed).select(key, "size", "source_size", "target", "times", "taken", "shards", "shuffle_keys")
+    draws = taken.select(key, "shuffle_keys", F.posexplode("shards").alias("_i", "shard"))
+    return taken, draws.select(key, (F.col("_i") + 1).alias("draw"), "shard", F.element_at("shuffle_keys", F.col("_i") + 1).alias("shuffle_key"))
 
 
 def mixed_documents(docs: DataFrame, key: str = "doc_id", seed: int = 0) -> DataFrame:
@@ -139,15 +154,26 @@ def mixed_documents(docs: DataFrame, key: str = "doc_id", seed: int = 0) -> Data
     return out.select("_row", F.explode(F.sequence(F.lit(1), "_times")).alias("_draw")).select("_row.*")
 
 
+def _drawn_rows(docs: DataFrame, key: str, seed: int, shards: int, source: str = "source") -> DataFrame:
+    """(_row: the columns of docs, draw, shard, shuffle_key) for each draw of each row; rows that share key and source share draws."""
+    per_doc, runs = _deal(docs, key, source=source, shards=shards, seed=seed)
+    some = per_doc.where("times > 0").select(F.col(key).alias("_key"), "_s", "sid", "block", "_k", "times").distinct()
+    some = _drawn(some, runs, seed).select("_key", "_s", "shards", "shuffle_keys")
+    packed = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("_row"), F.col(key).alias("_key0"), F.col(source).alias("_s0"))
+    out = packed.join(some, F.col("_key0").eqNullSafe(F.col("_key")) & F.col("_s0").eqNullSafe(F.col("_s")))
+    out = out.select("_row", "shuffle_keys", F.posexplode("shards").alias("_i", "shard"))
+    return out.select("_row", (F.col("_i") + 1).alias("draw"), "shard", F.element_at("shuffle_keys", F.col("_i") + 1).alias("shuffle_key"))
+
+
 def write_mix(docs: DataFrame, path: str, key: str = "doc_id", seed: int = 0, files_per_shard: int = 8) -> None:
     """Writes the mix as Parquet by shard, each file shuffled by the seeded key."""
-    _, draws = mix(docs, key, seed=seed)
-    out = draws.withColumnRenamed(key, "_key").join(docs, F.col("_key").eqNullSafe(docs[key])).drop("_key")
+    out = _drawn_rows(docs, key, seed, 16).select("_row.*", "draw", "shard", "shuffle_key")
     salt = F.pmod("shuffle_key", F.lit(files_per_shard))
     out.repartition("shard", salt).sortWithinPartitions("shard", "shuffle_key").write.partitionBy("shard").parquet(path)
 
 
 def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per document what the mix takes of it, and the shard and the shuffle key of each of its draws."""
     taken, _ = mix(read(spark, sf_dir, "documents"))
-    return taken.select("doc_id", "size", "source_size", "target", "taken")
+    return taken.select("doc_id", "size", "source_size", "target", "taken", "shards", "shuffle_keys")
 

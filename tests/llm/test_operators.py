@@ -187,6 +187,31 @@ def test_mixing(spark, table, empty):
     assert out.columns == table.columns and out.count() == sum(times.values())
 
 
+def test_mixing_deals_every_draw(spark, sf, tmp_path):
+    rows = [(i, "w " * (1 + i % 7), "abc"[i % 3] if i % 10 else None) for i in range(600)]
+    rows += [(7, "w w", "a"), (7, "w w", "b"), (7, "w w", "b"), (None, "w w w", "c"), (None, "w w w", "c"), (None, "w", None)]  # keys that repeat
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    taken, draws = mixing.mix(df, block_docs=8, shards=4)
+    got = rows_of(taken)
+    assert all(len(r["shards"]) == len(r["shuffle_keys"]) == r["times"] for r in got) and {s for r in got for s in r["shards"]} == {0, 1, 2, 3}
+    assert any(len(set(r["shards"])) > 1 for r in got)  # copies of a document go to several shards
+    assert sorted((r["shard"], r["shuffle_key"]) for r in rows_of(draws)) == sorted(x for r in got for x in zip(r["shards"], r["shuffle_keys"]))
+    per_doc, runs = mixing._deal(df, block_docs=8, shards=4)
+    dealt = np.zeros((4, 4), dtype=int)
+    for r in rows_of(runs):
+        for s in r["_shards"]:
+            dealt[r["sid"], s] += 1
+    assert (dealt == mixing.split_tree(dealt.sum(axis=1).tolist(), 4)).all()  # the tree's own counts
+    mixing.write_mix(df, f"{tmp_path}/mix")
+    files = [rows_of(spark.read.parquet(str(f))) for f in (tmp_path / "mix").glob("shard=*/*.parquet")]
+    wrote = [x for f in files for x in f]
+    assert all([x["shuffle_key"] for x in f] == sorted(x["shuffle_key"] for x in f) for f in files)
+    want = [(r["doc_id"], k) for r in rows_of(mixing.mix(df)[0]) for k in r["shuffle_keys"]]
+    assert sorted((repr(x["doc_id"]), x["shuffle_key"]) for x in wrote) == sorted((repr(a), b) for a, b in want)
+    out = QUERIES["op3_mixing"](spark, sf)
+    assert out.where("size(shards) * size != taken or size(shards) != size(shuffle_keys)").count() == 0 and out.where("size(shards) > 0").count() > 0
+
+
 # 4 ----------------------------------------------------------------------------------------------------------------
 
 
