@@ -144,16 +144,6 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
     return taken, draws.select(key, (F.col("_i") + 1).alias("draw"), "shard", F.element_at("shuffle_keys", F.col("_i") + 1).alias("shuffle_key"))
 
 
-def mixed_documents(docs: DataFrame, key: str = "doc_id", seed: int = 0) -> DataFrame:
-    """The mix itself: rows of docs, each as often as it is taken, all their columns."""
-    taken, _ = mix(docs, key, seed=seed)
-    cols = docs.columns
-    times = taken.where("times > 0").groupBy(F.col(key).alias("_key")).agg(F.max("times").alias("_times"))
-    packed = docs.select(F.struct(*[docs[c] for c in cols]).alias("_row"), F.col(key).alias("_key0"))
-    out = packed.join(times, F.col("_key0").eqNullSafe(F.col("_key")))
-    return out.select("_row", F.explode(F.sequence(F.lit(1), "_times")).alias("_draw")).select("_row.*")
-
-
 def _drawn_rows(docs: DataFrame, key: str, seed: int, shards: int, source: str = "source") -> DataFrame:
     """(_row: the columns of docs, draw, shard, shuffle_key) for each draw of each row; rows that share key and source share draws."""
     per_doc, runs = _deal(docs, key, source=source, shards=shards, seed=seed)
@@ -165,6 +155,12 @@ def _drawn_rows(docs: DataFrame, key: str, seed: int, shards: int, source: str =
     return out.select("_row", (F.col("_i") + 1).alias("draw"), "shard", F.element_at("shuffle_keys", F.col("_i") + 1).alias("shuffle_key"))
 
 
+def mixed_documents(docs: DataFrame, key: str = "doc_id", seed: int = 0, shards: int = 16, salts: int = 64) -> DataFrame:
+    """The mix itself: a row of docs for each draw, all their columns, dealt by shard and salt; each task's rows are shuffled."""
+    out = _drawn_rows(docs, key, seed, shards).repartition("shard", F.pmod("shuffle_key", F.lit(salts)))
+    return out.sortWithinPartitions("shuffle_key").select("_row.*")
+
+
 def write_mix(docs: DataFrame, path: str, key: str = "doc_id", seed: int = 0, files_per_shard: int = 8) -> None:
     """Writes the mix as Parquet by shard, each file shuffled by the seeded key."""
     out = _drawn_rows(docs, key, seed, 16).select("_row.*", "draw", "shard", "shuffle_key")

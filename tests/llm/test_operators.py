@@ -212,6 +212,26 @@ def test_mixing_deals_every_draw(spark, sf, tmp_path):
     assert out.where("size(shards) * size != taken or size(shards) != size(shuffle_keys)").count() == 0 and out.where("size(shards) > 0").count() > 0
 
 
+def test_mixed_documents_are_shuffled(spark):
+    df = spark.createDataFrame([(i, "w " * (9 if i % 3 == 0 else 1), "abc"[i % 3]) for i in range(600)], "doc_id long, text string, source string").repartition(3)
+    key_of = {(r["doc_id"], k): s for r in rows_of(mixing.mix(df)[0]) for s, k in zip(r["shards"], r["shuffle_keys"])}
+    parts = [[r["doc_id"] for r in p] for p in mixing.mixed_documents(df).rdd.glom().collect()]
+    rows = [x for p in parts for x in p]
+    assert sorted(rows) == sorted(i for i, _ in key_of)
+    pairs = [(a, b) for p in parts for a, b in zip(p, p[1:])]
+    assert sum(a == b for a, b in pairs) < 0.02 * len(pairs)  # copies do not stand together
+    assert sum(a % 3 != b % 3 for a, b in pairs) > 0.25 * len(pairs)  # sources are interleaved
+    keys = {}
+    for i, k in key_of:
+        keys.setdefault(i, []).append(k)
+    for p in (p for p in parts if p):  # the keys of some choice of the copies' draws rise along each partition
+        last = -(2**63)
+        for i in p:
+            later = [k for k in keys[i] if k >= last]
+            assert later
+            last = min(later)
+
+
 # 4 ----------------------------------------------------------------------------------------------------------------
 
 
