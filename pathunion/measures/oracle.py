@@ -4,7 +4,14 @@ from __future__ import annotations
 
 from pathunion.automata.fa import minimal_dfa
 from pathunion.lang.ast import Const, PathQuery
-from pathunion.sources.vocabulary import RULES, duck_rule
+from pathunion.sources.vocabulary import RULES, _n, duck_rule
+
+
+#: The label that no rule shared with Spark defines: the three nearest vectors of one label, ties by id.
+NEAR = f"""SELECT {_n("vector", "a")} AS src, {_n("vector", "b")} AS dst FROM (
+      SELECT x.vec_id AS a, y.vec_id AS b, row_number() OVER (PARTITION BY x.vec_id ORDER BY list_dot_product(x.v, y.v) / sqrt(list_dot_product(x.v, x.v) * list_dot_product(y.v, y.v)) DESC, y.vec_id) AS r
+      FROM (SELECT vec_id, label, embedding::DOUBLE[] AS v FROM embeddings) x JOIN (SELECT vec_id, label, embedding::DOUBLE[] AS v FROM embeddings) y
+      ON x.label = y.label AND x.vec_id <> y.vec_id) n WHERE r <= 3"""
 
 
 def edges_cte(symbols: set[str]) -> str:
@@ -12,8 +19,9 @@ def edges_cte(symbols: set[str]) -> str:
     for s in sorted(symbols):
         label = s.lstrip("^")
         a, b = ("dst", "src") if s.startswith("^") else ("src", "dst")
-        if label in RULES:
-            parts.append(f"SELECT {a} AS src, '{s}' AS label, {b} AS dst FROM ({duck_rule(label)}) r_{len(parts)}")
+        if label in RULES or label == "near":
+            rule = NEAR if label == "near" else duck_rule(label)
+            parts.append(f"SELECT {a} AS src, '{s}' AS label, {b} AS dst FROM ({rule}) r_{len(parts)}")
     parts = parts or ["SELECT 0::BIGINT AS src, '' AS label, 0::BIGINT AS dst WHERE false"]
     return "e AS MATERIALIZED (" + " UNION ALL ".join(parts) + ")"
 

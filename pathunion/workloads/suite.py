@@ -38,7 +38,7 @@ TEXTS: dict[str, list[str]] = {
     "w6": [f"?x placed/contains/ofBrand {node('brand', 7)}", f"?x coUrgent/placed/contains/ofBrand {node('brand', 7)}"],
     "w7": ["?u did_signup/(then_view|then_click)*/then_purchase ?e"],
     "w8": ["?x (reply_user/reply_assistant)+ ?y"],
-    "w9": ["?x (linksTo/^linksTo) ?y", "?x (sameText|^sameText)+/judged_good ?y"],
+    "w9": ["?x (linksTo/^linksTo)+ ?y", "?x (sameText|^sameText)+/judged_good ?y", "?x near+ ?y"],
 }
 
 

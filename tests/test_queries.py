@@ -32,3 +32,37 @@ def test_every_oracle_has_a_query():
 
 def test_entry_runs(spark):
     assert entry.entry(spark).count() == 751
+
+
+def test_w9_is_the_surveyed_workload(spark, sf):
+    """The closures hold pairs that no single step gives, and near is one of the labels."""
+    from pathunion.workloads.suite import Runs
+
+    r = Runs.of(spark, sf, "w9")
+    pairs = lambda label: {(e.src, e.dst) for e in r.catalog.label(label).collect()}
+    links, near, got = pairs("linksTo"), pairs("near"), {(a.src, a.dst) for a in entry.queries()["w9_answers"](spark, sf).collect()}
+
+    def closed(step):
+        to = {}
+        for a, b in step:
+            to.setdefault(a, set()).add(b)
+        out = set()
+        for a in to:
+            todo, seen = list(to[a]), set(to[a])
+            while todo:
+                new = to.get(todo.pop(), set()) - seen
+                seen |= new
+                todo += new
+            out |= {(a, b) for b in seen}
+        return out
+
+    cited = {}
+    for a, b in links:
+        cited.setdefault(b, []).append(a)
+    step = {(a, b) for x in cited.values() for a in x for b in x}
+    assert closed(near) <= got and closed(step) <= got and closed(near) > near
+
+
+@pytest.mark.parametrize("name", ["w9_answers", "w9_isolated", "w9_shared"])
+def test_w9_equals_sql(spark, duck, sf, name):
+    test_query_equals_sql(spark, duck, sf, name)
