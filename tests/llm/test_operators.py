@@ -343,6 +343,21 @@ def test_page_lines_equal_sql(spark, duck, sf):
     assert a == b
 
 
+def test_dropped_page_lines_equal_sql(spark, tmp_path):
+    import duckdb
+
+    page = lambda i: "<div>Menu  of host</div>" * (i % 12 < 8) + f"<p>own {i}</p><p>half {i % 2}</p>" + "<p>seen thrice</p>" * (i % 12 < 3)
+    rows = [(i, f"https://Host{i // 12}.org/{i}", page(i)) for i in range(36)] + [(90 + i, "http://small.org/x", page(0)) for i in range(4)]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    duck = duckdb.connect()
+    duck.execute(f"create view pages as select * from '{tmp_path}/pages.parquet/*.parquet'")
+    cols = ["page_id", "host", "n_lines", "n_dropped", "text"]
+    a = sorted(map(repr, (tuple(r) for r in QUERIES["op7_line_dedup"](spark, str(tmp_path)).select(*cols).collect())))
+    assert a == sorted(map(repr, duck.execute(f"select {', '.join(cols)} from ({ORACLES['op7_line_dedup']})").fetchall()))
+    got = {r["page_id"]: r for r in rows_of(QUERIES["op7_line_dedup"](spark, str(tmp_path)))}
+    assert got[0]["n_dropped"] == 2 and "Menu" not in got[0]["text"] and "seen thrice" in got[0]["text"] and got[90]["n_dropped"] == 0
+
+
 # 8 ----------------------------------------------------------------------------------------------------------------
 
 
