@@ -26,12 +26,14 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
 from .common import read
 
 CAPACITY, END = 2048, 1
+_NO_ID = 0xFFFFFFFF
 _TAIL = ".,;:!?|\"%$#&*"
 _state: dict = {}
 
@@ -43,23 +45,28 @@ def default_tokenizer() -> str:
 
 
 class _Recent:
-    """A bounded memo in two generations: what is used stays, what is not goes with the older generation."""
+    """A memo in two generations, each bounded in bytes: what is used stays, the rest goes with the older generation."""
 
-    def __init__(self, most: int):
-        self.most, self.now, self.old = most, {}, {}
+    ENTRY = 150  # bytes of a key, a value and their slot beside their contents
+
+    def __init__(self, most_bytes: int):
+        self.most, self.held, self.now, self.old = most_bytes, 0, {}, {}
+
+    def add(self, words: list[str], ids: list[bytes]) -> None:
+        self.now.update(zip(words, ids, strict=True))
+        self.held += self.ENTRY * len(words) + sum(map(len, words)) + sum(map(len, ids))
 
     def missing(self, words: set[str]) -> list[str]:
-        """Those that are in neither generation; those of the older one move on."""
-        now, old = self.now, self.old
-        out = [w for w in words if w not in now]
-        if old:
-            now.update({w: old[w] for w in out if w in old})
-            out = [w for w in out if w not in old]
-        return out
+        """Those of words not in the newer generation that the older one lacks too; what it has moves on."""
+        old = self.old
+        known = [w for w in words if w in old] if old else []
+        if known:
+            self.add(known, [old[w] for w in known])
+        return list(words.difference(known))
 
     def turn(self) -> None:
-        if len(self.now) > self.most:
-            self.old, self.now = self.now, {}
+        if self.held > self.most:
+            self.old, self.now, self.held = self.now, {}, 0
 
 
 def _alphabet() -> dict[str, int]:
@@ -96,16 +103,19 @@ class _Letters:
         for token, i in model["vocab"].items():
             if all(c in byte for c in token.removesuffix(suffix)):
                 ids[raw(token)] = i
-        self.table = np.full(max(ranks.values()) + 1, 0xFFFFFFFF, dtype="<u4")
+        self.table = np.full(max(ranks.values()) + 1, _NO_ID, dtype="<u4")
         for t, r in ranks.items():
-            self.table[r] = ids.get(t, 0xFFFFFFFF)
+            self.table[r] = ids.get(t, _NO_ID)
         self.core = tiktoken.Encoding("letters", pat_str=r"[^\n]+", mergeable_ranks=ranks, special_tokens={})._core_bpe
 
     def __call__(self, words: list[str]) -> list[bytes]:
         single, table = self.core.encode_single_piece, self.table
         got = [single(w.encode() + b"\xff") for w in words]
         n = np.fromiter(map(len, got), dtype=np.int64, count=len(got))
-        flat = table[np.fromiter(chain.from_iterable(got), dtype=np.int64, count=int(n.sum()))].tobytes()
+        ids = table[np.fromiter(chain.from_iterable(got), dtype=np.int64, count=int(n.sum()))]
+        if len(ids) and ids.max() == _NO_ID:
+            raise ValueError("the vocabulary merges letters into a token that it does not list")
+        flat = ids.tobytes()
         cut = np.concatenate([[0], np.cumsum(n) * 4]).tolist()
         return [flat[a:b] for a, b in zip(cut, cut[1:])]
 
@@ -113,17 +123,18 @@ class _Letters:
 class WordIds:
     """Ids of a text by words: this tokenizer drops white space, and none of its pieces crosses it.
 
-    Words are looked up in a bounded memo of the worker. A word's trailing punctuation is a piece of its own whenever
+    Distinct words are looked up in a bounded memo of the worker. A word's trailing punctuation is a piece of its own whenever
     a letter or digit stands before it, and case is folded by the tokenizer, so only lower-case stems are encoded;
     folding is done here for characters below 256 alone, where it maps one to one and leaves composed forms alone.
     Stems of such letters are one piece and take the merges directly; anything else goes through the tokenizer.
     """
 
     def __init__(self, path: str, words: int = 900_000):
+        """words: ordinary words (about 0.2 KB each) that a generation of the memo holds."""
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # one core for each task
         from tokenizers import Tokenizer
 
-        self.tok, self.letters, self.memo = Tokenizer.from_file(path), _Letters(path), _Recent(words)
+        self.tok, self.letters, self.memo = Tokenizer.from_file(path), _Letters(path), _Recent(200 * words)
 
     def _encode(self, words: list[str]) -> list[bytes]:
         return [np.array(e.ids, dtype="<u4").tobytes() for e in self.tok.encode_batch(words, add_special_tokens=False)]
@@ -152,20 +163,48 @@ class WordIds:
         rest = list(other)
         for at in range(0, len(rest), 4096):
             plain.update(zip(rest[at : at + 4096], self._encode(rest[at : at + 4096]), strict=True))
-        self.memo.now.update(zip(words, [plain[s] + plain[t] if t else plain[s] for s, t in parts], strict=True))
-
-    def __call__(self, texts: list[str | None]) -> Iterator[np.ndarray]:
-        """ids with the end token, text by text."""
-        end = np.array([END], dtype="<u4").tobytes()
-        for lo in range(0, len(texts), 256):
-            split = [(t or "").split() for t in texts[lo : lo + 256]]
-            self.memo.turn()
-            new = self.memo.missing(set().union(*split))
+        self.memo.add(words, [plain[s] + plain[t] if t else plain[s] for s, t in parts])
+
+    def __call__(self, texts: pa.Array | list[str | None], chunk_bytes: int = 1 << 24) -> Iterator[np.ndarray]:
+        """ids with the end token, text by text.
+
+        A chunk's words become numbers in Arrow; only its distinct words meet the memo, and their ids are spread to
+        the places of the words by one gather. Four separators that Arrow splits at are pieces to the tokenizer, so
+        texts that hold one go through it whole.
+        """
+        texts = pc.fill_null(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string()), "")
+        size = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
+        lo = 0
+        while lo < len(texts):
+            hi = max(lo + 1, int(np.searchsorted(size, (size[lo - 1] if lo else 0) + chunk_bytes, side="right")))
+            yield from self._chunk(texts.slice(lo, hi - lo))
+            lo = hi
+
+    def _chunk(self, texts: pa.Array) -> Iterator[np.ndarray]:
+        self.memo.turn()
+        split = pc.utf8_split_whitespace(texts)
+        coded = split.flatten().dictionary_encode()
+        words, at = coded.dictionary.to_numpy(zero_copy_only=False).tolist(), coded.indices.to_numpy(zero_copy_only=False)
+        found = list(map(self.memo.now.get, words))
+        holes = [i for i, f in enumerate(found) if f is None]
+        if holes:
+            new = self.memo.missing({words[i] for i in holes})
             if new:
                 self._learn(new)
             of = self.memo.now.__getitem__
-            for words in split:
-                yield np.frombuffer(b"".join(map(of, words)) + end, dtype="<u4")
+            for i in holes:
+                found[i] = of(words[i])
+        ids = np.frombuffer(b"".join(found), dtype="<u4")
+        n = np.fromiter(map(len, found), dtype=np.int64, count=len(found)) >> 2
+        first = np.cumsum(n) - n
+        ends = np.cumsum(np.concatenate([[0], n[at]]))  # ids before each word of the chunk
+        place = np.arange(ends[-1]) + np.repeat(first[at] - ends[:-1], n[at])
+        odd = set(pc.indices_nonzero(pc.match_substring_regex(texts, "[\x1c-\x1f]")).to_pylist())
+        flat, cut = ids[place], ends[np.asarray(split.offsets) - split.offsets[0].as_py()].tolist()
+        end = np.array([END], dtype="<u4")
+        for k, (i, j) in enumerate(zip(cut, cut[1:])):
+            whole = np.frombuffer(self._encode([texts[k].as_py()])[0], dtype="<u4") if k in odd else flat[i:j]
+            yield np.concatenate([whole, end])
 
 
 def tokenizer(path: str, words: int) -> WordIds:
@@ -178,21 +217,24 @@ def tokenizer(path: str, words: int) -> WordIds:
 
 def difference(sizes: list[int], windows: int) -> list[list[int]]:
     """Karmarkar-Karp for many windows: indexes of sizes in each window, sums near equal."""
-    heap: list[tuple[int, int, list[int], list]] = []
+    heap: list[tuple[int, int, np.ndarray, list]] = []
     for i, s in enumerate(sizes):
-        sums = [0] * (windows - 1) + [s]
+        sums = np.zeros(windows, dtype=np.int64)
+        sums[-1] = s
         heap.append((-s, i, sums, [None] * (windows - 1) + [i]))
     heapq.heapify(heap)
     count = len(sizes)
     while len(heap) > 1:
         _, _, sa, ma = heapq.heappop(heap)
         _, _, sb, mb = heapq.heappop(heap)
-        merged = sorted(((x + y, p, q) for x, y, p, q in zip(sa, reversed(sb), ma, reversed(mb), strict=True)), key=lambda z: z[0])
-        base = merged[0][0]
-        sums = [z[0] - base for z in merged]
-        tree = [(p if q is None else q if p is None else (p, q)) for _, p, q in merged]
+        both = sa + sb[::-1]
+        order = both.argsort(kind="stable")
+        sums = both[order]
+        sums -= sums[0]
+        mb = mb[::-1]
+        tree = [(p if q is None else q if p is None else (p, q)) for p, q in [(ma[k], mb[k]) for k in order.tolist()]]
         count += 1
-        heapq.heappush(heap, (-sums[-1], count, sums, tree))
+        heapq.heappush(heap, (-int(sums[-1]), count, sums, tree))
 
     def leaves(node: object) -> list[int]:
         out, todo = [], [node]
@@ -265,13 +307,13 @@ SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long,
 def pack(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int = CAPACITY, group_windows: int = 64, piece: int = 512, play: int = 8, tokenizer_path: str | None = None, with_ids: bool = False, memo: int = 900_000) -> DataFrame:
     """One row per piece; with_ids adds the ids themselves as array<int>.
 
-    memo bounds the words whose ids a worker holds (about 0.2 KB each): it trades memory for time and changes no result.
+    memo bounds the words whose ids a worker holds, by their bytes (0.2 KB an ordinary word, two generations): it trades
+    memory for time and changes no result.
     """
     path = tokenizer_path or default_tokenizer()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids_of = tokenizer(path, memo)
-        gc.disable()  # nothing here makes cycles, and the memo is large to walk
         packer = _Packer(capacity, group_windows, piece, play)
         sequence = TaskContext.get().partitionId() << 36
         rows: list[tuple] = []
@@ -292,15 +334,21 @@ def pack(docs: DataFrame, key: str = "doc_id", text: str = "text", capacity: int
             names = [c.split()[0] for c in SCHEMA.split(", ")] + ["ids"] * with_ids
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names)
 
-        for b in batches:
-            for d, ids in zip(b.column(0).to_pylist(), ids_of(b.column(1).to_pylist()), strict=True):
-                for w in packer.add(d, ids):
-                    place(w)
-                if len(rows) >= 5000:
-                    yield batch()
-        for w in packer.flush(True):
-            place(w)
-        yield batch()
+        collects = gc.isenabled()
+        gc.disable()  # nothing here makes cycles, and the memo is large to walk
+        try:
+            for b in batches:
+                for d, ids in zip(b.column(0).to_pylist(), ids_of(b.column(1)), strict=True):
+                    for w in packer.add(d, ids):
+                        place(w)
+                    if len(rows) >= 5000:
+                        yield batch()
+            for w in packer.flush(True):
+                place(w)
+            yield batch()
+        finally:
+            if collects:
+                gc.enable()
 
     return docs.select(docs[key].cast("long"), docs[text]).mapInArrow(run, SCHEMA + (", ids array<int>" if with_ids else ""))
 

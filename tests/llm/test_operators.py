@@ -444,7 +444,15 @@ def test_words_give_the_tokenizers_ids():
     odd = ["<|endoftext|> a<|startoftext|>, don't. it's,  x ,.a,, É́. 12,3.4% ﬁ k, ß.İ,", "", "a.b,c's", "<|endoftext|>,", "naïve FAÇADE ªº µ Ÿ ÿ", "Σας ΣΑΣ, 東京. 🙂!  x", "''s 's", "é, é"]
     odd += [prose(random.Random(i), 50).title() + ".,;" for i in range(30)]
     got = [x.tolist() for x in ids(odd)]
-    assert got == [[*ids.tok.encode(t, add_special_tokens=False).ids, 1] for t in odd]
+    assert got == [[*ids.tok.encode(t or "", add_special_tokens=False).ids, 1] for t in odd]
+    assert [x.tolist() for x in ids(odd, chunk_bytes=64)] == got
+
+
+def test_packing_refuses_a_token_without_id():
+    letters = packing._Letters(packing.default_tokenizer())
+    letters.table = np.full_like(letters.table, packing._NO_ID)
+    with pytest.raises(ValueError, match="does not list"):
+        letters(["word"])
 
 
 def test_differencing_is_near_equal():
