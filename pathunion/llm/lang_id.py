@@ -3,13 +3,14 @@
 Every language has a probability for each piece of the vocabulary. The probability of a word is the sum over all its
 segmentations into pieces, by a forward recursion; pieces never cross white space, so a text is the product over its
 words and each distinct word is scored once per worker. Piece probabilities are learned by expectation maximisation
-(forward-backward expected counts) on the words of a bounded sample of labelled rows (`per_language` of each language,
-by a hash of the key), one distributed pass per round; every text is scored whole. The driver holds the vocabulary
-times the languages, both fixed by parameters, never a function of the texts.
+(forward-backward expected counts) on the words of a bounded sample of labelled rows (the first `per_language` of each
+language by a hash of the key), one distributed pass per round; every text is scored whole. The driver holds the
+vocabulary times the languages, both fixed by parameters, never a function of the texts.
 
 Defined results: null text or text without a letter is `und` with score 0; without any training row all texts are
 `und`; characters outside the vocabulary fall back to byte pieces, so every word has a segmentation; equal scores go to
-the first language in order; very long texts and words are scored whole; extra columns are ignored.
+the first language in order; very long texts and words are scored whole; repeated rows are scored alike and count as
+often as they come in training; a null key is not held out; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -19,7 +20,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import read, stage
@@ -170,9 +172,10 @@ def log_words(words: list[str], v: Vocabulary, pieces: Pieces, p: np.ndarray) ->
         for b, e, rows, ids, chars in steps(codes, v, pieces):
             a[e][rows] += a[b][rows] * factors(ids, chars, v, p)
         out[[short[i] for i in part]] = np.log(np.maximum(a[-1], 1e-300))
-    for i, w in enumerate(words):
-        if len(w) >= PLAIN or out[i].min() < -640:
-            out[i] = forward(v.lattice(w), p, len(w) + 1)[1][-1]
+    slow = np.ones(len(words), dtype=bool)
+    slow[short] = out[short].min(axis=1) < -640
+    for i in np.flatnonzero(slow):
+        out[i] = forward(v.lattice(words[i]), p, len(words[i]) + 1)[1][-1]
     return out
 
 
@@ -229,25 +232,45 @@ def _expected_long(word: str, count: np.ndarray, v: Vocabulary, p: np.ndarray) -
 
 
 class Scorer:
-    """A worker's word scores under one model; the memo is bounded."""
+    """A worker's word scores under one model; the memo is bounded in bytes, whatever the number of languages."""
 
-    def __init__(self, path: str, probs: np.ndarray, most: int = 400_000):
-        self.v, self.p, self.most = vocabulary(path), probs, most
+    def __init__(self, path: str, probs: np.ndarray, most_bytes: int = 128 << 20):
+        self.v, self.p = vocabulary(path), probs
+        self.most = max(4096, most_bytes // (8 * probs.shape[1] + 150))
         self.pieces = pieces_of(path)
         self.row: dict[str, int] = {}
-        self.logs = np.empty((0, probs.shape[1]))
+        self.logs = np.empty((4096, probs.shape[1]))
 
-    def totals(self, texts: list[list[str]]) -> Iterator[np.ndarray]:
+    def rows(self, words: list[str]) -> np.ndarray:
+        """The row of each distinct word in `logs`, which doubles as it fills."""
         if len(self.row) > self.most:
             self.row.clear()
-            self.logs = self.logs[:0]
-        new = list({w: None for t in texts for w in t if w not in self.row})
+        new = [w for w in words if w not in self.row]
         if new:
-            got = log_words(new, self.v, self.pieces, self.p)
-            self.row.update(zip(new, range(len(self.logs), len(self.logs) + len(new)), strict=True))
-            self.logs = np.concatenate([self.logs, got])
-        for t in texts:
-            yield self.logs[list(map(self.row.__getitem__, t))].sum(axis=0)
+            n, need = len(self.row), len(self.row) + len(new)
+            if need > len(self.logs):
+                grown = np.empty((max(need, 2 * len(self.logs)), self.logs.shape[1]))
+                grown[:n] = self.logs[:n]
+                self.logs = grown
+            for lo in range(0, len(new), 16_384):
+                part = new[lo : lo + 16_384]
+                self.logs[n + lo : n + lo + len(part)] = log_words(part, self.v, self.pieces, self.p)
+            self.row.update(zip(new, range(n, need), strict=True))
+        return np.fromiter(map(self.row.__getitem__, words), dtype=np.int64, count=len(words))
+
+    def totals(self, texts: pa.Array) -> Iterator[np.ndarray]:
+        """The summed logs of each text's words, one row of languages for each text."""
+        split = pc.utf8_split_whitespace(texts)
+        coded = split.flatten().dictionary_encode()
+        words = coded.dictionary.to_numpy(zero_copy_only=False).tolist()
+        at = self.rows(words)[coded.indices.to_numpy(zero_copy_only=False)]
+        cut = (np.asarray(split.offsets) - split.offsets[0].as_py()).tolist()
+        step = max(1024, (1 << 22) // self.logs.shape[1])  # words of a long text whose logs are gathered at once
+        for i, j in zip(cut, cut[1:]):
+            out = np.zeros(self.logs.shape[1])
+            for lo in range(i, j, step):
+                out += self.logs[at[lo : min(lo + step, j)]].sum(axis=0)
+            yield out
 
 
 def pieces_of(path: str) -> Pieces:
@@ -308,25 +331,35 @@ def _expect(path: str, p: np.ndarray | None, languages: int):
     return run
 
 
-def sample_rows(train: DataFrame, key: str, lang: str, per_language: int, max_languages: int) -> tuple[list[str], DataFrame]:
-    """The languages, and about per_language rows of each (all rows of the rarer ones), chosen by a hash of the key."""
-    rows = train.where(F.col(lang).isNotNull()).groupBy(lang).count().limit(max_languages + 1).collect()
+def sample_rows(train: DataFrame, key: str, lang: str, text: str, per_language: int, max_languages: int) -> tuple[list[str], DataFrame]:
+    """The languages, and of each the per_language rows (lang, text) that come first by a hash of key and text.
+
+    A coarse cut by the hash leaves about twice as many for the exact order, so no language meets one task; the cut is
+    a 62-bit fraction, fine enough for any number of rows.
+    """
+    known = train.where(F.col(lang).isNotNull()).select(F.col(lang).alias("_l"), F.col(text).alias("_t"), F.xxhash64(F.lit("lid"), F.col(key)).alias("_h"))
+    rows = known.groupBy("_l").count().limit(max_languages + 1).collect()
     if len(rows) > max_languages:
         raise ValueError(f"more than {max_languages} languages: raise max_languages, the model holds a column for each")
-    share = {r[0]: min(1.0, per_language / r[1]) for r in rows}
-    keep = F.lit(False)
-    for name, f in share.items():
-        keep = keep | ((F.col(lang) == name) & (F.pmod(F.xxhash64(F.lit("lid"), F.col(key)), F.lit(1_000_000)) < int(f * 1_000_000)))
-    return sorted(share), train.where(keep)
+    whole = 1 << 62
+    cuts = [(r["_l"], min(whole, whole * 2 * (per_language + 50) // r["count"])) for r in rows]
+    limits = train.sparkSession.createDataFrame(cuts, "_n string, _cut long")  # a row for each language
+    coarse = known.join(F.broadcast(limits), F.col("_l") == F.col("_n")).where(F.pmod("_h", F.lit(whole)) < F.col("_cut"))
+    first = Window.partitionBy("_l").orderBy("_h", "_t")
+    exact = coarse.withColumn("_r", F.row_number().over(first)).where(F.col("_r") <= per_language)
+    return sorted(r["_l"] for r in rows), exact.select(F.col("_l").alias("lang"), F.col("_t").alias("text"))
+
 
+def learn(train: DataFrame, key: str, text: str, lang: str, path: str, rounds: int = 2, smooth: float = 0.1, per_language: int = 1000, max_languages: int = 200) -> tuple[list[str], np.ndarray]:
+    """(languages in order, probabilities: pieces x languages), from per_language rows of each language at most.
 
-def learn(train: DataFrame, key: str, text: str, lang: str, path: str, rounds: int = 2, smooth: float = 0.1, per_language: int = 1000, max_languages: int = 1000) -> tuple[list[str], np.ndarray]:
-    """(languages in order, probabilities: pieces x languages), from about per_language rows of each language."""
-    languages, train = sample_rows(train, key, lang, per_language, max_languages)
+    The model that is broadcast to score has 8 bytes for each piece and language: 51 MB at max_languages.
+    """
+    languages, train = sample_rows(train, key, lang, text, per_language, max_languages)
     size = vocabulary(path).size
     if not languages:
         return [], np.zeros((size, 0))
-    counts = train.select(lang, text).mapInArrow(_count_words(languages), "l int, w string, n long")
+    counts = train.mapInArrow(_count_words(languages), "l int, w string, n long")
     table = counts.groupBy("w", "l").agg(F.sum("n").alias("n")).groupBy("w").agg(F.collect_list("l").alias("ls"), F.collect_list(F.col("n").cast("double")).alias("ns"))
     table = stage(table, "words")
     p = None
@@ -347,14 +380,19 @@ def predict(docs: DataFrame, key: str, text: str, languages: list[str], p: np.nd
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         score_of = scorer(path, sent.value)
         for batch in batches:
-            texts = batch.column(batch.num_columns - 1).to_pylist()
+            texts = batch.column(batch.num_columns - 1)
             pred, score = ["und"] * len(texts), [0.0] * len(texts)
-            for lo in range(0, len(texts), 256):
-                at = [i for i in range(lo, min(lo + 256, len(texts))) if names and texts[i] and any(map(str.isalpha, texts[i]))]
-                for i, total in zip(at, score_of.totals([texts[i].split() for i in at]), strict=True):
+            lettered = pc.indices_nonzero(pc.fill_null(pc.match_substring_regex(texts, r"\pL"), False)) if names else pa.array([], pa.uint64())
+            size = np.cumsum(pc.binary_length(texts.take(lettered)).to_numpy(zero_copy_only=False))
+            lo = 0
+            while lo < len(lettered):  # chunks of about 8 MB of text
+                hi = max(lo + 1, int(np.searchsorted(size, (size[lo - 1] if lo else 0) + (1 << 23), side="right")))
+                at = lettered.slice(lo, hi - lo)
+                for i, total in zip(at.to_pylist(), score_of.totals(texts.take(at)), strict=True):
                     e = np.exp(total - total.max())
                     best = int(total.argmax())
                     pred[i], score[i] = names[best], float(e[best] / e.sum())
+                lo = hi
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(pred, pa.string()), pa.array(score, pa.float64())], [*batch.schema.names[:-1], "lang_pred", "score"])
 
     src = docs.select(key, *keep, F.col(text).alias("_text"))
@@ -363,7 +401,7 @@ def predict(docs: DataFrame, key: str, text: str, languages: list[str], p: np.nd
 
 
 def op2_lang_id(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = read(spark, sf_dir, "documents").select("doc_id", "text", "lang", (F.crc32(F.col("doc_id").cast("string")) % 4 == 2).alias("held_out"))
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text", "lang", F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 4 == 2, F.lit(False)).alias("held_out"))
     path = default_vocabulary()
     languages, p = learn(docs.where("not held_out"), "doc_id", "text", "lang", path)
     return predict(docs, "doc_id", "text", languages, p, path, ("held_out",))
