@@ -18,7 +18,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import SPACE, let, read, word_array
+from .common import SPACE, let, read, stage, word_array
 
 SYMBOLS = "#*$%&|<>"
 #: What a learned condition may test; the names of columns made by `statistics`.
@@ -194,13 +194,16 @@ def rejects(rules: list[Rule]) -> Column:
 def learn(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", max_rows: int = 6000) -> list[Rule]:
     """Fits the list on at most max_rows labelled rows, the first by a hash of the key; labels: key, quality 0/1."""
     chosen = (
-        labels.where("quality in (0, 1)").select(F.col(key), (F.col("quality") == 0).alias("bad"))
-        .orderBy(F.xxhash64(F.col(key)), key, "bad").limit(max_rows)
+        labels.where("quality in (0, 1)").select(F.col(key).alias("key"), (F.col("quality") == 0).alias("bad"))
+        .orderBy(F.xxhash64("key"), "key", "bad").limit(max_rows)
     )
-    sample = docs.select(F.col(key), F.col(text)).join(F.broadcast(chosen), key)
-    got = statistics(sample, key, text).join(F.broadcast(chosen), key).where("not base_failed").select(key, "bad", *FEATURES)
+    # staged before anything is computed: the filter would move beneath the join, onto every text of docs
+    texts = docs.select(F.col(key).alias("k"), F.col(text).alias("t"))
+    sample = stage(texts.join(F.broadcast(chosen), F.col("k") == F.col("key")).select("key", "bad", "t"), "labelled")
+    counted = with_shares(sample.select("key", "bad", _per_text(F.col("t")).alias("s")).select("key", "bad", *COUNTS))
+    got = counted.where("not base_failed").select("key", "bad", *FEATURES)
     rows = [r.asDict() for r in got.collect()]
-    return fit_rules(sorted(rows, key=lambda r: (str(r[key]), r["bad"])))
+    return fit_rules(sorted(rows, key=lambda r: (str(r["key"]), r["bad"])))
 
 
 def judge(docs: DataFrame, rules: list[Rule], key: str = "doc_id", text: str = "text") -> DataFrame:
