@@ -22,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
     path = sc.getConf().get("spark.checkpoint.dir")
     if path:
         return path.rstrip("/")
+    if not sc.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     own = getattr(sc, "_pathunion_shared", None)
     if own is None:
         own = tempfile.mkdtemp(prefix="pathunion-")
@@ -64,6 +66,37 @@ def word_array(text: Column) -> Column:
     return F.filter(F.split(F.coalesce(text, F.lit("")), SPACE), lambda w: w != "")
 
 
+def in_blocks(df: DataFrame, by: list[str], name: str) -> DataFrame:
+    """df with a column _block, range partitioned by `by` and staged: rows in that order lie in blocks in that order.
+
+    A group that holds a third of all rows spans many blocks, so a window over (group, block) is bounded by a
+    partition, and one over a group's blocks by the number of partitions. Rows equal in all of `by` share a block.
+    """
+    parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return stage(df.repartitionByRange(parts, *[F.col(c) for c in by]).withColumn("_block", F.spark_partition_id()), name)
+
+
+def join_unique(left: DataFrame, right: DataFrame, on: str, n: str, total: int, how: str = "inner", cells: int = 1000) -> DataFrame:
+    """left joined with right on `on`, which is unique in right, where right's column n counts left's rows of that key.
+
+    A key gets a salt for each 1 / cells of left's `total` rows that it holds: its row of right is repeated for each
+    salt, its rows of left are dealt among them. Keys with several salts are fewer than `cells`, whatever the data, so
+    their numbers of salts are broadcast, and right grows by less than `cells` rows. n does not come out.
+    """
+    salts = F.least(F.col(n), F.ceil(F.col(n) * F.lit(cells) / F.lit(max(1, total)))).cast("int")
+    busy = right.where(salts > 1).select(on, salts.alias("_salts"))
+    dealt = left.join(F.broadcast(busy), on, "left").withColumn("_salt", F.floor(F.rand(17) * F.coalesce("_salts", F.lit(1))).cast("int")).drop("_salts")
+    return dealt.join(right.withColumn("_salt", F.explode(F.sequence(F.lit(0), salts - 1))).drop(n), [on, "_salt"], how).drop("_salt")
+
+
+def free_name(name: str, columns: list[str]) -> str:
+    """A column name like `name` that none of columns has."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Connected components of an undirected edge table (a, b), by alternating large and small stars.
 
