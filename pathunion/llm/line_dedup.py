@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from .common import read, stage
 
 #: A line on more than this share of a host's pages, and on this many at least, is boilerplate.
-RATIO, MIN_PAGES = 0.3, 5
+RATIO, MIN_PAGES = 0.1, 3
 _EDGE = r"^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$"
 
 
