@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathunion.lang.ast import Alt, Cat, Empty, Expr, NotIn, PathQuery, Repeat, Step
+from pathunion.lang.ast import Alt, Cat, Empty, Expr, NotIn, PathQuery, Repeat, Step, labels_of
 from pathunion.operators.closure import closure
 from pathunion.operators.frontier import FrontierResult, run_frontiers
 from pathunion.plans.ir import plan_forward
@@ -18,28 +18,41 @@ def eval_product(spark: SparkSession, q: PathQuery, edges: DataFrame, name: str
 
 
 def eval_closure_algebra(catalog: EdgeCatalog, e: Expr) -> DataFrame:
-    """Bottom up: joins for concatenation, unions for alternatives, a closure built in full for each repetition."""
+    """Bottom up: joins for concatenation, unions for alternatives, a closure built in full for each repetition.
+
+    Where the whole expression holds for the empty path, the ends of the edges of its labels are paired with themselves.
+    """
+    pairs, empty = _algebra(catalog, e)
+    if empty:
+        ends = catalog.edges(labels_of(e)).select(F.explode(F.array("src", "dst")).alias("src"))
+        pairs = pairs.unionByName(ends.select("src", F.col("src").alias("dst")))
+    return pairs.distinct()
+
+
+def _algebra(catalog: EdgeCatalog, e: Expr) -> tuple[DataFrame, bool]:
+    """(pairs of paths with an edge at least, whether the empty path matches too)."""
     if isinstance(e, Step):
         d = catalog.label(e.label)
-        return d.select("src", "dst") if not e.inverse else d.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+        return (d.select("src", "dst") if not e.inverse else d.select(F.col("dst").alias("src"), F.col("src").alias("dst"))), False
     if isinstance(e, NotIn):
-        return catalog.edges([x for x in catalog.alphabet if x not in e.labels]).select("src", "dst").distinct()
+        return catalog.edges([x for x in catalog.alphabet if x not in e.labels]).select("src", "dst").distinct(), False
+    if isinstance(e, Empty):
+        return catalog.edges([]).select("src", "dst"), True
     if isinstance(e, Alt):
-        out = eval_closure_algebra(catalog, e.parts[0])
-        for p in e.parts[1:]:
-            out = out.unionByName(eval_closure_algebra(catalog, p))
-        return out.distinct()
+        got = [_algebra(catalog, p) for p in e.parts]
+        out = got[0][0]
+        for pairs, _ in got[1:]:
+            out = out.unionByName(pairs)
+        return out.distinct(), any(empty for _, empty in got)
     if isinstance(e, Cat):
-        out = eval_closure_algebra(catalog, e.parts[0])
+        out, empty = _algebra(catalog, e.parts[0])
         for p in e.parts[1:]:
-            right = eval_closure_algebra(catalog, p).select(F.col("src").alias("mid"), F.col("dst").alias("end"))
-            out = out.join(right, F.col("dst") == F.col("mid")).select("src", F.col("end").alias("dst")).distinct()
-        return out
-    if isinstance(e, Empty):
-        raise ValueError("a zero-length path alone has no edges to start from")
+            right, none = _algebra(catalog, p)
+            both = out.join(right.select(F.col("src").alias("mid"), F.col("dst").alias("end")), F.col("dst") == F.col("mid")).select("src", F.col("end").alias("dst"))
+            both = both.unionByName(out) if none else both
+            both = both.unionByName(right) if empty else both
+            out, empty = both.distinct(), empty and none
+        return out, empty
     assert isinstance(e, Repeat)
-    inner = eval_closure_algebra(catalog, e.part)
-    got = inner if e.mark == "?" else closure(inner)
-    if e.mark in "*?":
-        raise ValueError("zero-length paths need an end to start from: write e+ or use a frontier plan")
-    return got
+    inner, empty = _algebra(catalog, e.part)
+    return (inner if e.mark == "?" else closure(inner)), empty or e.mark in "*?"

@@ -7,19 +7,22 @@ from pyspark.sql import functions as F
 
 from pathunion.operators.union import UnionResult
 
-TABLE = "query string, shared_walks long, isolated_walks long, difference long"
+TABLE = "query string, graph_walks long, view_reads long, shared_walks long, isolated_walks long, difference long"
 
 
 def cost_rows(isolated: UnionResult, shared: UnionResult, names: list[str]) -> list[tuple]:
-    """Graph walks per query, of the common parts, and in all; differences are isolated minus shared."""
+    """Per query, for the common parts, and in all: edges walked and view pairs read, which are walks over the view.
+
+    shared_walks is their sum, isolated_walks the walks of the query's own plan, the difference isolated minus shared.
+    """
     rows = []
     for n in names:
-        a, b = shared.per_query.walks(n), isolated.per_query.walks(n)
-        rows.append((n, a, b, b - a))
-    v = shared.view_walks
-    rows.append(("shared", v, None, -v))
-    a, b = v + shared.per_query.walks(), isolated.per_query.walks() + isolated.view_walks
-    rows.append(("total", a, b, b - a))
+        graph, reads, alone = shared.per_query.of_query(n, 3), shared.per_query.of_query(n, 4), isolated.per_query.of_query(n, 3) + isolated.per_query.of_query(n, 4)
+        rows.append((n, graph, reads, graph + reads, alone, alone - graph - reads))
+    graph, reads = sum(r[3] for r in shared.view_ledger), sum(r[4] for r in shared.view_ledger)
+    rows.append(("shared", graph, reads, graph + reads, None, -graph - reads))
+    total = [sum(r[k] or 0 for r in rows) for k in range(1, 5)]
+    rows.append(("total", *total, total[3] - total[2]))
     return rows
 
 
@@ -28,8 +31,8 @@ def cost_table(spark: SparkSession, rows: list[tuple]) -> DataFrame:
 
 
 def ratios(spark: SparkSession, rows: list[tuple]) -> DataFrame:
-    """Extra work of isolated relative to shared, and what sharing saves relative to isolated."""
-    _, shared, isolated, diff = rows[-1]
+    """Extra work of isolated relative to shared, and what sharing saves relative to isolated, view reads included."""
+    _, _, _, shared, isolated, diff = rows[-1]
     return spark.createDataFrame([(shared, isolated, round(diff / shared, 6), round(diff / isolated, 6))], "shared_walks long, isolated_walks long, extra_over_shared double, saving_over_isolated double")
 
 

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from pathunion.automata.fa import minimal_dfa
-from pathunion.lang.ast import Const, PathQuery
+from pathunion.lang.ast import Const, Expr, PathQuery, Var, factors, inverted
 from pathunion.sources.vocabulary import RULES, _n, duck_rule
 
 
@@ -71,3 +71,57 @@ def walks_sql(queries: dict[str, PathQuery]) -> str:
         f"p AS (SELECT n, count(DISTINCT (s, t)) AS pairs FROM f WHERE {accepted(queries)} GROUP BY n) "
         f"SELECT v.n AS query, coalesce(walks, 0)::BIGINT AS walks, coalesce(pairs, 0)::BIGINT AS pairs FROM (VALUES {names}) v(n) LEFT JOIN w ON w.n = v.n LEFT JOIN p ON p.n = v.n"
     )
+
+
+def _shared_ctes(queries: dict[str, PathQuery], part: Expr) -> str:
+    """c(query, graph_walks, view_reads, isolated_walks) of queries that are the part, or a hop before the part.
+
+    The view is built forward. A query with a constant at its end reads the pairs that end there and prepends the hop;
+    without one, it walks the hop and reads the pairs that begin where it ends.
+    """
+    rows = []
+    for name, q in queries.items():
+        hop = factors(q.expr)[0].symbol if len(factors(q.expr)) > len(factors(part)) else ""
+        rows.append(f"('{name}', '{hop}', {q.end.node if isinstance(q.end, Const) else 'NULL'}::BIGINT)")
+    both = queries | {"part": PathQuery(Var("s"), part, Var("t"))}
+    return (
+        f"{search_ctes(both)}, w AS (SELECT f.n, count(*) AS walks FROM f JOIN d ON d.n = f.n AND d.a = f.q JOIN e ON e.label = d.label AND e.src = f.t GROUP BY f.n), "
+        f"v AS MATERIALIZED (SELECT DISTINCT s AS src, t AS dst FROM f WHERE {accepted({'part': both['part']})}), h(query, hop, ends) AS (VALUES {', '.join(rows)}), "
+        "bound AS (SELECT h.query, count(DISTINCT v.src) AS reads, count(e.src) AS walks FROM h JOIN v ON v.dst = h.ends LEFT JOIN e ON e.label = h.hop AND e.dst = v.src GROUP BY h.query), "
+        "hops AS (SELECT DISTINCT h.query, e.src, e.dst FROM h JOIN e ON e.label = h.hop WHERE h.ends IS NULL), "
+        "free AS (SELECT h.query, (SELECT count(*) FROM e WHERE e.label = h.hop) AS walks, "
+        "CASE WHEN h.hop = '' THEN (SELECT count(*) FROM v) ELSE (SELECT count(*) FROM hops JOIN v ON v.src = hops.dst WHERE hops.query = h.query) END AS reads FROM h WHERE h.ends IS NULL), "
+        "c AS (SELECT h.query, coalesce(b.walks, f.walks, 0) AS graph_walks, coalesce(b.reads, f.reads, 0) AS view_reads, coalesce(w.walks, 0) AS isolated_walks "
+        "FROM h LEFT JOIN bound b ON b.query = h.query LEFT JOIN free f ON f.query = h.query LEFT JOIN w ON w.n = h.query "
+        "UNION ALL SELECT 'shared', walks, 0, NULL FROM w WHERE n = 'part')"
+    )
+
+
+def cost_table_sql(queries: dict[str, PathQuery], part: Expr) -> str:
+    line = "graph_walks::BIGINT AS graph_walks, view_reads::BIGINT AS view_reads, (graph_walks + view_reads)::BIGINT AS shared_walks, isolated_walks::BIGINT AS isolated_walks, (coalesce(isolated_walks, 0) - graph_walks - view_reads)::BIGINT AS difference"
+    total = "(SELECT 'total' AS query, sum(graph_walks) AS graph_walks, sum(view_reads) AS view_reads, sum(isolated_walks) AS isolated_walks FROM c)"
+    return f"{_shared_ctes(queries, part)} SELECT query, {line} FROM c UNION ALL SELECT query, {line} FROM {total} t"
+
+
+def shared_walks_sql(queries: dict[str, PathQuery], part: Expr) -> str:
+    """(query, walks, pairs): edges walked by the queries that read the part."""
+    return (
+        f"{_shared_ctes(queries, part)}, p AS (SELECT n, count(DISTINCT (s, t)) AS pairs FROM f WHERE {accepted(queries)} GROUP BY n) "
+        "SELECT c.query, c.graph_walks::BIGINT AS walks, coalesce(p.pairs, 0)::BIGINT AS pairs FROM c LEFT JOIN p ON p.n = c.query WHERE c.query <> 'shared'"
+    )
+
+
+def view_reads_sql(queries: dict[str, PathQuery], part: Expr) -> str:
+    return f"{_shared_ctes(queries, part)} SELECT query, view_reads::BIGINT AS view_walks FROM c WHERE query <> 'shared'"
+
+
+def ratios_sql(queries: dict[str, PathQuery], part: Expr) -> str:
+    return (
+        f"{_shared_ctes(queries, part)}, t AS (SELECT sum(graph_walks + view_reads)::BIGINT AS a, sum(isolated_walks)::BIGINT AS b FROM c) "
+        "SELECT a AS shared_walks, b AS isolated_walks, round((b - a)::DOUBLE / a, 6) AS extra_over_shared, round((b - a)::DOUBLE / b, 6) AS saving_over_isolated FROM t"
+    )
+
+
+def backward_walks_sql(queries: dict[str, PathQuery]) -> str:
+    """(query, walks, pairs) of searches from the ends: the inverted paths, walked forward."""
+    return walks_sql({n: PathQuery(q.end, inverted(q.expr), q.start) for n, q in queries.items()})

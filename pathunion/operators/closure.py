@@ -38,11 +38,15 @@ def closure_squaring(pairs: DataFrame, max_rounds: int = 64) -> DataFrame:
 
 
 def closure_cte(spark: SparkSession, pairs: DataFrame, max_depth: int = 20) -> DataFrame:
-    """For labels without cycles: Spark's recursion keeps repeated rows, so a cycle would not end."""
-    return spark.sql(
+    """For labels without cycles: Spark's recursion keeps repeated rows. A path longer than max_depth raises, as a cycle does."""
+    reach = spark.sql(
         """WITH RECURSIVE reach(src, dst, depth) AS (
              SELECT src, dst, 1 FROM {pairs}
              UNION ALL SELECT r.src, p.dst, r.depth + 1 FROM reach r JOIN {pairs} p ON p.src = r.dst WHERE r.depth < {depth})
-           SELECT DISTINCT src, dst FROM reach""",
+           SELECT DISTINCT src, dst, depth FROM reach""",
         pairs=pairs, depth=max_depth,
     )
+    reach = stage(reach, "reach")
+    if not reach.where(F.col("depth") == max_depth).join(pairs.select(F.col("src").alias("dst")), "dst", "left_semi").isEmpty():
+        raise RuntimeError(f"paths go on beyond {max_depth} edges: raise max_depth, or use a closure that ends on cycles")
+    return reach.select("src", "dst").distinct()

@@ -3,8 +3,11 @@
 A tuple (seed, node, q) says that a path from seed to node has brought plan state q. A round joins the tuples found
 last with the moves of their state (a few rows, bounded by the plans) and with the edges on (kind, label, key); it
 groups what was reached with the number of walks that reached it, marks what is new against the tuples kept so far,
-and is staged. Its ledger is one small aggregate of the staged columns, so a task that runs twice counts once. Frontiers
-move to the edges by one exchange on the key; edges are read as they lie.
+and adds a round to them. Its ledger is one small aggregate of the stored columns, so a task that runs twice counts once.
+
+Edges lie bucketed by (kind, label, key) and the tuples kept by (seed, node, q): a round exchanges the frontier to its
+edges and what it reached to the tuples kept, and neither edges nor kept tuples move. The kept tuples are read once a
+round, past a hash table of what was reached, and not sorted. At the end both tables are deleted.
 """
 
 from __future__ import annotations
@@ -15,10 +18,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathunion.plans.ir import FrontierPlan
-from pathunion.sources.staging import new_path, stage
+from pathunion.sources.staging import Buckets, stage
 
 LEDGER = "plan string, part string, round int, graph_walks long, view_walks long, new_tuples long"
-_TUPLE = "seed long, node long, q int, graph long, view long, fresh boolean"
 
 
 @dataclass
@@ -34,6 +36,10 @@ class FrontierResult:
     def view_walks(self, plan: str | None = None) -> int:
         return sum(r[4] for r in self.ledger if plan in (None, r[0]))
 
+    def of_query(self, plan: str, column: int) -> int:
+        """Walks (column 3) or view reads (4) of a plan and of the views that are its own."""
+        return sum(r[column] for r in self.ledger if r[0] == plan or r[0].startswith(plan + "_"))
+
     def of(self, plan: str) -> DataFrame:
         return self.pairs.where(F.col("plan") == plan).select("src", "dst")
 
@@ -70,8 +76,10 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
     sides = [table.select(F.lit(k).alias("kind"), "label", F.col(a).alias("key"), F.col(b).alias("other")) for k, a, b in (("append", "src", "dst"), ("prepend", "dst", "src")) if k in kinds]
     if not sides:  # plans that read a view and walk nothing
         sides = [table.select(F.lit("append").alias("kind"), "label", F.col("src").alias("key"), F.col("dst").alias("other"))]
-    adjacent = sides[0] if len(sides) == 1 else sides[0].unionAll(sides[1])
-    adjacent = stage(adjacent, "adjacent")
+    every = sides[0] if len(sides) == 1 else sides[0].unionAll(sides[1])
+    around = Buckets(spark, "adjacent", ["kind", "label", "key"])
+    around.add(every.repartition(around.buckets, "kind", "label", "key"), 0)
+    adjacent = around.rows()
     offset, first = {}, 0
     for p in plans:
         offset[p.name] = first
@@ -106,18 +114,18 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
     seeds = starts[0]
     for s in starts[1:]:
         seeds = seeds.unionAll(s)
-    path = new_path(spark, "round")
-    seeds.select("seed", "node", F.col("q").cast("int").alias("q"), F.lit(0).cast("long").alias("graph"), "view", F.lit(True).alias("fresh")).write.parquet(path)
-    paths = [path]
+    known = Buckets(spark, "rounds", ["seed", "node", "q"])
+    first = seeds.select("seed", "node", F.col("q").cast("int").alias("q"), F.lit(0).cast("long").alias("graph"), "view", F.lit(True).alias("fresh"))
+    known.add(first.repartition(known.buckets, "seed", "node", "q"), 0)
 
-    def tally(at: str, k: int) -> int:
-        rows = spark.read.schema(_TUPLE).parquet(at).groupBy(which.alias("plan")).agg(F.sum("graph").alias("g"), F.sum("view").alias("v"), F.count_if("fresh").alias("n")).collect()
+    def tally(k: int) -> int:
+        rows = known.rows(k).groupBy(which.alias("plan")).agg(F.sum("graph").alias("g"), F.sum("view").alias("v"), F.count_if("fresh").alias("n")).collect()
         ledger.extend((r.plan, "main", k, int(r.g), int(r.v), int(r.n)) for r in sorted(rows, key=lambda r: r.plan))
         return sum(r.n for r in rows)
 
-    tally(path, 0)
+    tally(0)
     for k in range(1, max_rounds + 1):
-        delta = spark.read.schema(_TUPLE).parquet(paths[-1]).where("fresh").select("seed", "node", "q")
+        delta = known.rows(k - 1).where("fresh").select("seed", "node", "q")
         step = delta.join(F.broadcast(moves), "q").withColumn("key", F.when(F.col("kind") == "append", F.col("node")).otherwise(F.col("seed")))
         step = step.join(adjacent, ["kind", "label", "key"])
         ahead = F.col("kind") == "append"
@@ -127,16 +135,14 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
             F.col("to_q").alias("q"), (~is_view).cast("long").alias("graph"), is_view.cast("long").alias("view"),
         )
         got = step.groupBy("seed", "node", "q").agg(F.sum("graph").alias("graph"), F.sum("view").alias("view"))
-        seen = spark.read.schema(_TUPLE).parquet(*paths).where("fresh").select("seed", "node", "q", F.lit(True).alias("old"))
-        out = got.join(seen, ["seed", "node", "q"], "left").select("seed", "node", "q", "graph", "view", F.col("old").isNull().alias("fresh"))
-        path = new_path(spark, "round")
-        out.write.parquet(path)
-        paths.append(path)
-        if not tally(path, k):
+        seen = known.rows().where("fresh").select("seed", "node", "q", F.lit(True).alias("old"))
+        out = got.hint("shuffle_hash").join(seen, ["seed", "node", "q"], "left").select("seed", "node", "q", "graph", "view", F.col("old").isNull().alias("fresh"))
+        known.add(out, k)
+        if not tally(k):
             break
     else:
         raise RuntimeError(f"the search did not settle in {max_rounds} rounds")
-    found = spark.read.schema(_TUPLE).parquet(*paths).where("fresh")
+    found = known.rows().where("fresh")
     keep = F.lit(False)
     for p in plans:
         states = [q + offset[p.name] for q in sorted(p.accept) if q or p.zero_length or p.seed.kind != "all" or any(m.to_q == 0 for m in p.moves)]
@@ -146,7 +152,9 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
         if p.end_is is not None:
             ok = ok & (F.col("node") == p.end_is)
         keep = keep | ok
-    pairs = found.where(keep).select(which.alias("plan"), F.col("seed").alias("src"), F.col("node").alias("dst")).distinct()
+    pairs = stage(found.where(keep).select(which.alias("plan"), F.col("seed").alias("src"), F.col("node").alias("dst")).distinct(), "pairs")
+    known.drop()
+    around.drop()
     return FrontierResult(pairs, ledger)
 
 

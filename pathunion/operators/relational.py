@@ -35,9 +35,14 @@ def edges(s: SparkSession, d: str, *labels: str) -> DataFrame:
     return EdgeCatalog.of(s, d).edges(labels)
 
 
+#: Edges that may be broadcast: 16 bytes each, 64 MB.
+BROADCAST_EDGES = 4_000_000
+
+
 def append(pairs: DataFrame, e: DataFrame, small: bool = False) -> DataFrame:
-    """Pairs (src, dst) followed by edges: distinct (src, dst)."""
+    """Pairs (src, dst) followed by edges: distinct (src, dst). small asks for a broadcast, given to edges that few."""
     right = e.select(F.col("src").alias("_mid"), F.col("dst").alias("_end"))
+    small = small and right.limit(BROADCAST_EDGES + 1).count() <= BROADCAST_EDGES
     got = pairs.join(F.broadcast(right) if small else right, F.col("dst") == F.col("_mid"))
     return got.select("src", F.col("_end").alias("dst")).distinct()
 

@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pathunion.plans.global_opt import UnionPlan
+from pathunion.plans.global_opt import UnionPlan, views_in
 from pathunion.plans.ir import FrontierPlan
 from pathunion.sources.staging import stage
 
@@ -50,12 +50,14 @@ def run_isolated(spark: SparkSession, plans: list[FrontierPlan], edges: DataFram
 
 
 def run_union(spark: SparkSession, plan: UnionPlan, edges: DataFrame, batch: bool = True) -> UnionResult:
-    views, ledger = {}, []
-    if plan.views:
-        got = run_frontiers(spark, plan.views, edges)
-        ledger = got.ledger
+    views, ledger, todo = {}, [], list(plan.views)
+    while todo:  # views that read no view yet to be built, together
+        ready = [v for v in todo if not views_in(v) & {x.name for x in todo}]
+        got = run_frontiers(spark, ready, edges, views=views)
+        ledger += got.ledger
         held = stage(got.pairs, "shared")
-        views = {v.name: held.where(F.col("plan") == v.name).select("src", "dst") for v in plan.views}
+        views |= {v.name: held.where(F.col("plan") == v.name).select("src", "dst") for v in ready}
+        todo = [v for v in todo if v not in ready]
     plans = list(plan.residuals.values())
     if batch:
         done = run_frontiers(spark, plans, edges, views=views)

@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+from collections.abc import Callable, Iterable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pathunion.functions.nodes import node, node_id
+from pathunion.stats.ngrams import LabelStats
 
+from .neighbours import neighbours
 from .staging import stage
-from .tables import read_table
+from .tables import folder_version, read_table
 from .vocabulary import RULES, spark_rule
 
 _EMPTY = "src long, label string, dst long"
@@ -20,15 +22,23 @@ class EdgeCatalog:
     def __init__(self, spark: SparkSession, sf_dir: str):
         self.spark, self.sf_dir = spark, sf_dir
         self._held: dict[str, DataFrame] = {}
+        self._stats: dict[tuple[str, ...], LabelStats] = {}
 
     @classmethod
     def of(cls, spark: SparkSession, sf_dir: str) -> EdgeCatalog:
-        """One catalog for each session and folder."""
-        sc = spark.sparkContext
-        held = sc.__dict__.setdefault("_pathunion_catalogs", {})
-        if sf_dir not in held:
-            held[sf_dir] = cls(spark, sf_dir)
-        return held[sf_dir]
+        """One catalog for each session and folder, a new one where the folder's tables have changed."""
+        held = spark.sparkContext.__dict__.setdefault("_pathunion_catalogs", {})
+        version = folder_version(spark, sf_dir)
+        if held.get(sf_dir, (None, None))[0] != version:
+            held[sf_dir] = (version, cls(spark, sf_dir))
+        return held[sf_dir][1]
+
+    def stats(self, labels: Iterable[str]) -> LabelStats:
+        """Label statistics, collected once for a set of labels."""
+        key = tuple(sorted(set(labels)))
+        if key not in self._stats:
+            self._stats[key] = LabelStats.collect(self.edges(key))
+        return self._stats[key]
 
     @property
     def alphabet(self) -> tuple[str, ...]:
@@ -37,6 +47,8 @@ class EdgeCatalog:
     def build(self, label: str) -> DataFrame:
         if label == "near":
             return near_edges(read_table(self.spark, self.sf_dir, "embeddings"))
+        if label in ORDERED:
+            return ordered_edges(label, lambda t: read_table(self.spark, self.sf_dir, t))
         sql, tables = spark_rule(label)
         df = self.spark.sql(sql, **{t: read_table(self.spark, self.sf_dir, t) for t in tables})
         return df.select(F.col("src").cast("long").alias("src"), F.lit(label).alias("label"), F.col("dst").cast("long").alias("dst"))
@@ -65,6 +77,29 @@ class EdgeCatalog:
         return None
 
 
+#: Labels that lead to the next or the last row of an ordered group: their groups (a day, a nation) can be of any size.
+ORDERED = ("coUrgent", "nextBuyer", "prevBuyer", "richer", "poorer", "segLeader")
+
+
+def ordered_edges(label: str, table: Callable[[str], DataFrame]) -> DataFrame:
+    """The rules of these labels without a window over a whole group."""
+    if label == "segLeader":
+        c = table("customer")
+        first = F.min(F.struct((-F.col("c_acctbal")).alias("b"), F.col("c_custkey").alias("k")))["k"]
+        top = c.groupBy("c_nationkey", "c_mktsegment").agg(first.alias("other"))
+        at = F.struct("c_nationkey", "c_mktsegment").alias("_g")  # a null segment is one like any other
+        got = c.select(at, F.col("c_custkey").alias("value")).join(top.select(at, "other"), "_g")
+    elif label in ("richer", "poorer"):
+        got = neighbours(table("customer").select("c_nationkey", "c_acctbal", "c_custkey"), "c_nationkey", ["c_acctbal", "c_custkey"], "c_custkey", label == "richer")
+    else:
+        o = table("orders")
+        o = o.where("o_orderpriority = '1-URGENT'") if label == "coUrgent" else o
+        o = o.select(F.col("o_orderdate").cast("date").alias("day"), "o_orderkey", "o_custkey")
+        got = neighbours(o, "day", ["o_orderkey"], "o_custkey", label != "prevBuyer").distinct()
+    got = got if label in ("richer", "poorer") else got.where("other != value")
+    return got.select(node_id("customer", F.col("value")).alias("src"), F.lit(label).alias("label"), node_id("customer", F.col("other")).alias("dst"))
+
+
 def near_edges(vectors: DataFrame, k: int = 3) -> DataFrame:
     """The k nearest vectors of one label by cosine, ties by id: all pairs inside a label, for small tables only."""
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda s, x: s + x)

@@ -8,6 +8,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -28,6 +29,32 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+class Buckets:
+    """A table bucketed by some columns in the shared folder, filled round by round (column round).
+
+    Joins and groups on those columns need no exchange of it; a round is a folder of its own.
+    """
+
+    def __init__(self, spark: SparkSession, name: str, by: list[str]):
+        self.spark, self.by, self.path = spark, by, new_path(spark, name)
+        self.table = f"pathunion_{name}_{uuid.uuid4().hex}"
+        self.buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+    def add(self, df: DataFrame, k: int) -> None:
+        rows = df.withColumn("round", F.lit(k))
+        rows.write.mode("append").partitionBy("round").bucketBy(self.buckets, *self.by).option("path", self.path).saveAsTable(self.table)
+
+    def rows(self, k: int | None = None) -> DataFrame:
+        got = self.spark.table(self.table)
+        return (got if k is None else got.where(F.col("round") == k)).drop("round")
+
+    def drop(self) -> None:
+        """Forgets the table and deletes its files; nothing may read it any more."""
+        self.spark.sql(f"DROP TABLE IF EXISTS {self.table}")
+        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
+        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def stage(df: DataFrame, name: str) -> DataFrame:
     path = new_path(df.sparkSession, name)
     df.write.parquet(path)

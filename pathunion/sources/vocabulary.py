@@ -1,17 +1,24 @@
 """Edge labels over the given tables: one rule each, in SQL that Spark and DuckDB both read.
 
-No rule has a window without a partition key, and none joins on a low-cardinality key.
+No rule has a window without a partition key, and none joins on a low-cardinality key. Rules whose windows can hold a
+large part of a table (`catalog.ORDERED`) are DataFrame code on Spark's side; their SQL here is DuckDB's.
 """
 
 from __future__ import annotations
 
-from pathunion.functions.nodes import KINDS, UNIT
+from pathunion.functions.nodes import KINDS, TURNS, UNIT
 
 
 def _n(kind: str, key: str) -> str:
     return f"{KINDS[kind] * UNIT} + {key}"
 
 
+def _turn(turn: str) -> str:
+    """A turn's node; numbers that its conversation has no room for raise."""
+    room = f"CASE WHEN {turn} BETWEEN 0 AND {TURNS - 1} THEN {turn} ELSE <raise>('a turn outside 0 to {TURNS - 1} has no node') END"
+    return _n("turn", f"conv_id * {TURNS} + CAST({room} AS BIGINT)")
+
+
 def _next(src: str, order: str, where: str = "", fn: str = "lead") -> str:
     return f"""SELECT DISTINCT {_n("customer", "o_custkey")} AS src, {_n("customer", "other")} AS dst FROM (
       SELECT o_custkey, {fn}(o_custkey) OVER (PARTITION BY {src} ORDER BY {order}) AS other FROM {{orders}} {where}) t
@@ -58,20 +65,20 @@ RULES: dict[str, str] = {
     },
     **{f"did_{t}": f"SELECT {_n('user', 'user_id')} AS src, {_n('event', 'event_id')} AS dst FROM {{events}} WHERE event_type = '{t}'" for t in _TYPES},
     **{
-        f"reply_{r}": f"""SELECT {_n("turn", "conv_id * 1000 + turn")} AS src, {_n("turn", "conv_id * 1000 + other")} AS dst FROM (SELECT conv_id, turn,
+        f"reply_{r}": f"""SELECT {_turn("turn")} AS src, {_turn("other")} AS dst FROM (SELECT conv_id, turn,
       lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS other, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS kind
       FROM {{conversations}}) t WHERE kind = '{r}'"""
         for r in _ROLES
     },
-    "linksTo": f"""SELECT DISTINCT {_n("page", "page_id")} AS src, {_n("path", "<hash>")} AS dst FROM (
+    "linksTo": f"""SELECT DISTINCT {_n("page", "page_id")} AS src, -1 - <hash> AS dst FROM (
       SELECT page_id, <each>(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS h FROM {{pages}}) t""",
     "sameText": f"""SELECT {_n("document", "doc_id")} AS src, {_n("document", "other")} AS dst FROM (SELECT doc_id,
       lead(doc_id) OVER (PARTITION BY md5(text) ORDER BY doc_id) AS other FROM {{documents}} WHERE text IS NOT NULL) t WHERE other IS NOT NULL""",
     "judged_good": f"SELECT DISTINCT {_n('document', 'doc_id')} AS src, {_n('document', 'doc_id')} AS dst FROM {{labels}} WHERE quality = 1",
     "judged_toxic": f"SELECT DISTINCT {_n('document', 'doc_id')} AS src, {_n('document', 'doc_id')} AS dst FROM {{labels}} WHERE toxic = 1",
 }
-_SPARK = {"<each>": "explode", "<hash>": "CAST(conv(substr(md5(h), 1, 12), 16, 10) AS BIGINT)"}
-_DUCK = {"<each>": "unnest", "<hash>": "CAST(('0x' || substr(md5(h), 1, 12)) AS BIGINT)"}
+_SPARK = {"<each>": "explode", "<hash>": "CAST(conv(substr(md5(h), 1, 15), 16, 10) AS BIGINT)", "<raise>": "raise_error"}
+_DUCK = {"<each>": "unnest", "<hash>": "CAST(('0x' || substr(md5(h), 1, 15)) AS BIGINT)", "<raise>": "error"}
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
 

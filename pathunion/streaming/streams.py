@@ -1,7 +1,7 @@
 """The streaming surface over `events` and edge streams; every query drains what is there and returns its result.
 
-Event time is cast to TIMESTAMP, as watermarks don't take TIMESTAMP_NTZ. Results go to the shared folder batch by
-batch, so a stream that restarts from its checkpoint goes on where it was.
+Event time is cast to TIMESTAMP, as watermarks don't take TIMESTAMP_NTZ. Results go to the shared folder, a folder for
+each batch that a replay of the batch writes over, so a stream that restarts from its checkpoint doubles nothing.
 """
 
 from __future__ import annotations
@@ -49,18 +49,22 @@ def drained(stream: DataFrame, mode: str = "append", keys: list[str] | None = No
     out, at = new_path(s, "stream"), new_path(s, "stream-state")
 
     def keep(batch: DataFrame, i: int) -> None:
-        batch.withColumn("_batch", F.lit(i).cast("long")).write.mode("append").parquet(out)
+        batch.write.mode("overwrite").parquet(f"{out}/batch={i}" if mode != "complete" else f"{out}/batch={i % 2}")
+        last.append(i)
+
+    last: list[int] = []
 
     q = stream.writeStream.outputMode(mode).option("checkpointLocation", at).foreachBatch(keep).trigger(availableNow=True).start()
     q.awaitTermination()
-    got = s.read.schema(T.StructType([*stream.schema.fields, T.StructField("_batch", T.LongType())])).parquet(out)
-    if mode == "complete":
-        last = got.agg(F.max("_batch").alias("_batch"))
-        return got.join(F.broadcast(last), "_batch").drop("_batch")
+    if not last:
+        return s.createDataFrame([], stream.schema)
+    if mode == "complete":  # a batch is the whole result: two folders take turns
+        return s.read.schema(stream.schema).parquet(f"{out}/batch={last[-1] % 2}")
+    got = s.read.schema(T.StructType([*stream.schema.fields, T.StructField("batch", T.LongType())])).parquet(out)
     if mode == "update":
         rest = [c for c in stream.columns if c not in keys]
-        return got.groupBy(*keys).agg(F.max_by(F.struct(*rest), "_batch").alias("_r")).select(*keys, "_r.*")
-    return got.drop("_batch")
+        return got.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch").alias("_r")).select(*keys, "_r.*")
+    return got.drop("batch")
 
 
 def tumbling(df: DataFrame, width: str) -> DataFrame:
@@ -127,8 +131,9 @@ def st_interval_join(s, d):
 def match(df: DataFrame, dfa: Fa) -> DataFrame:
     """(user_id, event_id) where some run of a user's events ending here is accepted; state: the live automaton states.
 
-    Events of a batch are taken in event order; a user silent for 30 days of event time is forgotten,
-    and rows later than the watermark are dropped.
+    Events of a batch are taken in event order; rows later than the watermark are dropped. A row that comes in a later
+    batch than its successors but within the watermark moves the automaton in the order of arrival: batches must not
+    be finer than the disorder of the source where its exact order matters. A user silent for 30 days is forgotten.
     """
     move = {(a, x): b for a, x, b in dfa.moves}
 
@@ -175,21 +180,23 @@ def incremental(s: SparkSession, stream: DataFrame, first: str, second: str) ->
     """Answers of first/second over an edge stream: a new edge meets old and new edges on its other side."""
     base, at, answers = new_path(s, "inc-edges"), new_path(s, "inc-state"), new_path(s, "inc-answers")
     schema = "label string, src long, dst long"
-    s.createDataFrame([], schema).write.parquet(base)
-    s.createDataFrame([], "src long, dst long").write.parquet(answers)
+    s.createDataFrame([], schema).write.parquet(f"{base}/batch=-1")
+    s.createDataFrame([], "src long, dst long").write.parquet(f"{answers}/batch=-1")
+    earlier = lambda path, fields, i: s.read.schema(f"{fields}, batch long").parquet(path).where(F.col("batch") < i).drop("batch")
 
     def step(batch: DataFrame, i: int) -> None:
+        """Reads what batches before i left and writes over its own folders, so a replay changes nothing."""
         new = batch.select("label", "src", "dst").distinct()
-        old = s.read.schema(schema).parquet(base)
+        old = earlier(base, schema, i)
         every = old.unionByName(new)
         a = append(new.where(F.col("label") == first), every.where(F.col("label") == second))
         b = append(old.where(F.col("label") == first), new.where(F.col("label") == second))
-        known = s.read.schema("src long, dst long").parquet(answers)
-        a.unionByName(b).distinct().join(known, ["src", "dst"], "left_anti").write.mode("append").parquet(answers)
-        new.write.mode("append").parquet(base)
+        known = earlier(answers, "src long, dst long", i)
+        a.unionByName(b).distinct().join(known, ["src", "dst"], "left_anti").write.mode("overwrite").parquet(f"{answers}/batch={i}")
+        new.write.mode("overwrite").parquet(f"{base}/batch={i}")
 
     stream.writeStream.option("checkpointLocation", at).foreachBatch(step).trigger(availableNow=True).start().awaitTermination()
-    return s.read.schema("src long, dst long").parquet(answers)
+    return s.read.schema("src long, dst long, batch long").parquet(answers).drop("batch")
 
 
 @query(f"WITH {edges_cte({'placed', 'contains'})} SELECT DISTINCT a.src, b.dst FROM e a JOIN e b ON a.dst = b.src WHERE a.label = 'placed' AND b.label = 'contains'")

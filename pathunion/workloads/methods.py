@@ -10,7 +10,7 @@ from pathunion.baselines.evaluate import eval_closure_algebra, eval_product
 from pathunion.common.detect import (
     Counters, cluster_queries, common_factors, common_parts, expand_views, fold_common, is_connected, line_graph, max_cliques, product_graph, prune_uncommon, rewrite_with_views,
 )
-from pathunion.functions.nodes import KINDS, UNIT, node
+from pathunion.functions.nodes import KINDS, TURNS, UNIT, node
 from pathunion.functions.words import accepts, accepts_udf, local_frontier, path_edges_udtf, reduce_dfa
 from pathunion.lang.ast import Var, labels_of
 from pathunion.lang.normalize import normalize
@@ -34,10 +34,10 @@ QUERIES, SQL = {}, {}
 FLAGSHIP = f"?p richer/livesIn/locatedIn+/dealsWith+ {node('nation', 11)}"
 #: The worked example's graph of three kinds of edges.
 G0 = [
-    ("holds", 1, 11), ("holds", 2, 12), ("holds", 3, 13), ("staffs", 4, 14), ("staffs", 5, 11), ("wires", 11, 21), ("wires", 12, 22), ("wires", 13, 23),
-    ("wires", 14, 24), ("backs", 21, 31), ("backs", 22, 31), ("backs", 23, 32), ("backs", 24, 32), ("backs", 25, 32),
+    ("a", 1, 11), ("a", 2, 12), ("a", 3, 13), ("b", 4, 14), ("b", 5, 11), ("c", 11, 21), ("c", 12, 22), ("c", 13, 23),
+    ("c", 14, 24), ("d", 21, 31), ("d", 22, 31), ("d", 23, 32), ("d", 24, 32), ("d", 25, 32),
 ]
-A, B = "?x holds/wires/backs ?y", "?x staffs/wires/backs ?y"
+A, B = "?x a/c/d ?y", "?x b/c/d ?y"
 
 
 def query(sql: str | None = None, name: str | None = None):
@@ -143,9 +143,9 @@ def udtf_path_edges(s, d):
     return s.sql("SELECT * FROM path_edges('(x/y)*/x/z')")
 
 
-@query(answers_sql(named("w8")).replace("SELECT DISTINCT s AS src", f"SELECT DISTINCT (s - {KINDS['turn'] * UNIT}) // 1000 AS conv_id, s AS src"))
+@query(answers_sql(named("w8")).replace("SELECT DISTINCT s AS src", f"SELECT DISTINCT (s - {KINDS['turn'] * UNIT}) // {TURNS} AS conv_id, s AS src"))
 def map_local_frontier(s, d):
-    e = EdgeCatalog.of(s, d).edges(["reply_user", "reply_assistant"]).withColumn("conv_id", F.floor((F.col("src") - KINDS["turn"] * UNIT) / 1000))
+    e = EdgeCatalog.of(s, d).edges(["reply_user", "reply_assistant"]).withColumn("conv_id", F.expr(f"(src - {KINDS['turn'] * UNIT}) div {TURNS}"))
     return local_frontier(e, "conv_id", "src", "label", "dst", minimal_dfa(queries_of("w8")[0].expr))
 
 
@@ -279,8 +279,8 @@ for _n, _m, _w in (("plan_forward_walks", plan_forward, ("forward", 9, 3)), ("pl
 def w0_fixture_sharing(s, d):
     qs = [parse_query(A), parse_query(B)]
     alone = run_frontiers(s, [plan_forward(q, f"q{i}") for i, q in enumerate(qs)], g0(s))
-    view = chain("v", Seed("all"), [piece(parse_path("wires/backs"), "append")])
-    plans = [chain(f"q{i}", Seed("view", "v"), [piece(parse_path(h), "prepend")], children=(view,)) for i, h in enumerate(("holds", "staffs"))]
+    view = chain("v", Seed("all"), [piece(parse_path("c/d"), "append")])
+    plans = [chain(f"q{i}", Seed("view", "v"), [piece(parse_path(h), "prepend")], children=(view,)) for i, h in enumerate(("a", "b"))]
     return s.createDataFrame([("separate", alone.walks()), ("shared", run_frontiers(s, plans, g0(s)).walks())], "run string, walks long")
 
 
@@ -349,6 +349,10 @@ def zero_length_path(s, d):
     return run_frontiers(s, [plan_forward(parse_query("?x locatedIn* ?y"))], e).pairs.select("src", "dst")
 
 
+for _w in ("w5", "w7"):
+    query(answers_sql({"q0": queries_of(_w)[0]}), name=f"baseline_algebra_{_w}")(lambda s, d, w=_w: eval_closure_algebra(EdgeCatalog.of(s, d), queries_of(w)[0].expr))
+
+
 _W1_LABELS = sorted(set().union(*(labels_of(q.expr) for q in queries_of("w1"))))
 
 

@@ -9,11 +9,11 @@ from pyspark.sql import functions as F
 
 from pathunion.functions.nodes import node
 from pathunion.lang.ast import PathQuery, labels_of
-from pathunion.lang.parser import parse_query
+from pathunion.lang.parser import parse_path, parse_query
 from pathunion.measures.costs import cost_rows, cost_table, ratios
-from pathunion.measures.oracle import answers_sql, counts_sql, walks_sql
+from pathunion.measures.oracle import answers_sql, backward_walks_sql, cost_table_sql, counts_sql, ratios_sql, shared_walks_sql, view_reads_sql, walks_sql
 from pathunion.operators.union import UnionResult, run_isolated, run_union
-from pathunion.plans.global_opt import UnionPlan, forced_sharing, optimize_union, seeded_views
+from pathunion.plans.global_opt import UnionPlan, forced_sharing, optimize_union, seeded_views, views_in
 from pathunion.plans.ir import plan_backward, plan_forward
 from pathunion.sources.catalog import EdgeCatalog
 from pathunion.stats.ngrams import LabelStats
@@ -42,6 +42,10 @@ TEXTS: dict[str, list[str]] = {
 }
 
 
+#: The part that a workload's queries share, where each query is that part with one hop before it at most.
+SHARED = {"w1": TAIL, "w2": TAIL, "w5": "(coUrgent/richer)*/coUrgent/livesIn", "w6": "placed/contains/ofBrand"}
+
+
 def queries_of(w: str) -> list[PathQuery]:
     return [parse_query(t) for t in TEXTS[w]]
 
@@ -51,7 +55,7 @@ def named(w: str) -> dict[str, PathQuery]:
 
 
 class Runs:
-    """Runs of one workload in one folder, each once a session."""
+    """Runs of one workload in one folder, each once a session while the folder's tables stay as they are."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, w: str):
         self.spark, self.w, self.queries = spark, w, queries_of(w)
@@ -62,9 +66,15 @@ class Runs:
     @classmethod
     def of(cls, spark: SparkSession, sf_dir: str, w: str) -> Runs:
         held = spark.sparkContext.__dict__.setdefault("_pathunion_runs", {})
-        if (sf_dir, w) not in held:
-            held[sf_dir, w] = cls(spark, sf_dir, w)
-        return held[sf_dir, w]
+        got = held.get((sf_dir, w))
+        if got is None or got.catalog is not EdgeCatalog.of(spark, sf_dir):
+            got = held[sf_dir, w] = cls(spark, sf_dir, w)
+        return got
+
+    @staticmethod
+    def forget(spark: SparkSession) -> None:
+        """The next query plans and runs anew; edges and their statistics stay."""
+        spark.sparkContext.__dict__.setdefault("_pathunion_runs", {}).clear()
 
     def once(self, name: str, make: Callable[[], object]):
         if name not in self._held:
@@ -73,7 +83,7 @@ class Runs:
 
     @property
     def stats(self) -> LabelStats:
-        return self.once("stats", lambda: LabelStats.collect(self.edges))
+        return self.catalog.stats(set().union(*(labels_of(q.expr) for q in self.queries)))
 
     def isolated(self, space: str = "forward") -> UnionResult:
         """Forward plans only, backward plans from the constants, or each query's best plan by estimate."""
@@ -86,6 +96,8 @@ class Runs:
     def plan(self, kind: str) -> UnionPlan:
         if kind == "forced":
             return self.once("plan forced", lambda: forced_sharing(self.queries, self.stats))
+        if kind == "nested":
+            return self.once("plan nested", lambda: forced_sharing(self.queries, self.stats, part=None))
         if kind == "seeded":
             return self.once("plan seeded", lambda: seeded_views(forced_sharing(self.queries, self.stats)))
         return self.once(f"plan {kind}", lambda: optimize_union(self.queries, self.stats, pricing=kind))
@@ -93,6 +105,10 @@ class Runs:
     def shared(self, kind: str = "settled", batch: bool = True) -> UnionResult:
         return self.once(f"shared {kind} {batch}", lambda: run_union(self.spark, self.plan(kind), self.edges, batch))
 
+    def nested(self) -> UnionResult:
+        """All common parts forced, the larger ones built from the smaller ones."""
+        return self.once("nested", lambda: run_union(self.spark, self.plan("nested"), self.edges))
+
     def names(self) -> list[str]:
         return [f"q{i}" for i in range(len(self.queries))]
 
@@ -113,9 +129,12 @@ def workload_queries() -> tuple[dict, dict]:
         sql[f"{w}_answers"] = answers_sql(named(w))
         qs[f"{w}_isolated"] = lambda s, d, w=w: _count_frame(Runs.of(s, d, w), Runs.of(s, d, w).isolated(), True)
         sql[f"{w}_isolated"] = walks_sql(named(w))
-        qs[f"{w}_shared"] = lambda s, d, w=w: _count_frame(Runs.of(s, d, w), Runs.of(s, d, w).shared("forced"), False)
-        sql[f"{w}_shared"] = counts_sql(named(w))
+        part = SHARED.get(w)
+        qs[f"{w}_shared"] = lambda s, d, w=w, part=part: _count_frame(Runs.of(s, d, w), Runs.of(s, d, w).shared("forced"), part is not None)
+        sql[f"{w}_shared"] = shared_walks_sql(named(w), parse_path(part)) if part else counts_sql(named(w))
         qs[f"{w}_cost_table"] = lambda s, d, w=w: cost_table(s, cost_rows(Runs.of(s, d, w).isolated(), Runs.of(s, d, w).shared("forced"), Runs.of(s, d, w).names()))
+        if part:
+            sql[f"{w}_cost_table"] = cost_table_sql(named(w), parse_path(part))
     for i in range(7):
         qs[f"w1_q{i + 1}"] = lambda s, d, i=i: Runs.of(s, d, "w1").shared("forced").per_query.of(f"q{i}")
         sql[f"w1_q{i + 1}"] = answers_sql({f"q{i}": queries_of("w1")[i]})
@@ -123,8 +142,10 @@ def workload_queries() -> tuple[dict, dict]:
     qs["w1_ratios"] = lambda s, d: ratios(s, both(s, d, "forward", "forced"))
     qs["w1_ratios_full"] = lambda s, d: ratios(s, both(s, d, "full", "settled"))
     qs["w1_cost_table_full"] = lambda s, d: cost_table(s, both(s, d, "full", "settled"))
-    qs["w1_backward"] = lambda s, d: _count_frame(Runs.of(s, d, "w1"), Runs.of(s, d, "w1").isolated("backward"), False)
-    sql["w1_backward"] = counts_sql(named("w1"))
+    qs["w1_backward"] = lambda s, d: _count_frame(Runs.of(s, d, "w1"), Runs.of(s, d, "w1").isolated("backward"), True)
+    sql["w1_backward"] = backward_walks_sql(named("w1"))
+    sql["w1_ratios"] = ratios_sql(named("w1"), parse_path(TAIL))
+    sql["view_walks"] = view_reads_sql(named("w1"), parse_path(TAIL))
     qs["w1_seeded"] = lambda s, d: Runs.of(s, d, "w1").shared("seeded").answers
     qs["w1_batched"] = lambda s, d: Runs.of(s, d, "w1").shared("forced", True).answers
     qs["w1_unbatched"] = lambda s, d: Runs.of(s, d, "w1").shared("forced", False).answers
@@ -134,6 +155,11 @@ def workload_queries() -> tuple[dict, dict]:
     qs["w2_cost_table_full"] = lambda s, d: cost_table(s, cost_rows(Runs.of(s, d, "w2").isolated("full"), Runs.of(s, d, "w2").shared(), Runs.of(s, d, "w2").names()))
     qs["w3_nested"] = lambda s, d: s.createDataFrame([(p.name, str(p.expr), ",".join(f"q{q}" for q, *_ in p.users)) for p in Runs.of(s, d, "w3").plan("settled").parts], "part string, expression string, users string")
     sql["w3_nested"] = "SELECT * FROM (VALUES ('v0', 'richer/livesIn/locatedIn+', 'q0,q1'), ('v1', 'livesIn/locatedIn+', 'q0,q1,q2')) v(part, expression, users)"
+    qs["w3_nested_answers"] = lambda s, d: Runs.of(s, d, "w3").nested().answers
+    sql["w3_nested_answers"] = answers_sql(named("w3"))
+    qs["w3_nested_cost_table"] = lambda s, d: cost_table(s, cost_rows(Runs.of(s, d, "w3").isolated(), Runs.of(s, d, "w3").nested(), Runs.of(s, d, "w3").names()))
+    qs["w3_nested_views"] = lambda s, d: s.createDataFrame([(p.name, ",".join(sorted(views_in(p)))) for u in [Runs.of(s, d, "w3").plan("nested")] for p in [*u.views, *u.residuals.values()]], "plan string, reads string")
+    sql["w3_nested_views"] = "SELECT * FROM (VALUES ('v0', 'v1'), ('v1', ''), ('q0', 'v0'), ('q1', 'v0'), ('q2', 'v1')) v(plan, reads)"
     qs["guard_fallback"] = lambda s, d: s.createDataFrame([(w, Runs.of(s, d, w).plan("settled").shared) for w in ("w1", "w4")], "workload string, shared boolean")
     sql["guard_fallback"] = "SELECT * FROM (VALUES ('w1', false), ('w4', false)) v(workload, shared)"
 

@@ -77,7 +77,7 @@ def test_product_of_two_hop_queries():
     assert len(connected) == 9 and sorted(map(len, connected))[-2:][1] == 8
     assert max_cliques(p, pivot=True) == cliques
     assert max(map(len, grown_cliques(p))) == 8
-    small = pair("holds/wires/backs", "staffs/wires/backs")
+    small = pair("a/c/d", "b/c/d")
     assert (len(small.nodes), len(small.edges), len(max_cliques(small))) == (2, 1, 1)
     assert max_cliques(Product([], {})) == []
 

@@ -17,7 +17,7 @@ def g0(spark):
     return spark.createDataFrame([(a, x, b) for x, a, b in G0], "src long, label string, dst long").cache()
 
 
-@pytest.mark.parametrize(("text", "walks", "answers"), [("?x holds/wires/backs ?y", (9, 11, 12), {(1, 31), (2, 31), (3, 32)}), ("?x staffs/wires/backs ?y", (6, 10, 11), {(4, 32), (5, 31)})])
+@pytest.mark.parametrize(("text", "walks", "answers"), [("?x a/c/d ?y", (9, 11, 12), {(1, 31), (2, 31), (3, 32)}), ("?x b/c/d ?y", (6, 10, 11), {(4, 32), (5, 31)})])
 def test_worked_example(spark, g0, text, walks, answers):
     q = parse_query(text)
     r = run_frontiers(spark, [plan_forward(q), plan_materialized(q, 1, 3), plan_backward(q), plan_from(q, 1)], g0)
@@ -59,7 +59,7 @@ def test_cyclic_graphs_settle_and_agree(spark, text):
 
 
 def test_constants_and_unknown_nodes(spark, g0):
-    for text, want in (("1 holds/wires ?y", {(1, 21)}), ("?x wires/backs 31", {(11, 31), (12, 31)}), ("?x wires/backs 999", set())):
+    for text, want in (("1 a/c ?y", {(1, 21)}), ("?x c/d 31", {(11, 31), (12, 31)}), ("?x c/d 999", set())):
         q = parse_query(text)
         r = run_frontiers(spark, [plan_forward(q, "f"), plan_backward(q, "b")], g0)
         assert {tuple(x) for x in r.of("f").collect()} == want == {tuple(x) for x in r.of("b").collect()}
@@ -94,8 +94,8 @@ def test_statistics_of_no_edges(spark):
 
 
 def test_views_as_edges(spark, g0):
-    view = chain("v", Seed("all"), [piece(parse_path("wires/backs"), "append")])
-    plan = chain("p", Seed("all"), [piece(parse_path("holds"), "append"), piece(parse_path("view:v"), "append")], children=(view,))
+    view = chain("v", Seed("all"), [piece(parse_path("c/d"), "append")])
+    plan = chain("p", Seed("all"), [piece(parse_path("a"), "append"), piece(parse_path("view:v"), "append")], children=(view,))
     r = run_frontiers(spark, [plan], g0)
     assert {tuple(x) for x in r.pairs.where(F.col("plan") == "p").select("src", "dst").collect()} == {(1, 31), (2, 31), (3, 32)}
     assert r.view_walks("p") == 3 and r.walks("p") == 3
