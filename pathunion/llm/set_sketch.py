@@ -9,12 +9,14 @@ Scale. Equal shingle sets collapse first, so a group of copies is one class. In
 with one leader (linear, never all pairs); those links are contracted to components. Where the members of a leader's
 buckets are still of several components, they meet block by block on their full sets, only across components, and a
 block gives out a forest of the links it finds. So each pair of a bucket is decided exactly or lies in one component
-already: no cap, nothing dropped, and no table of pairs. Joins on a hot leader or bucket are plain equi-joins that
-adaptive execution splits.
+already: no cap, nothing dropped, and no table of pairs. Joins on a hot class, bucket or leader are salted by its exact
+count; empty texts take part in no join.
 
 Defined results: null, empty or blank text has an empty set and links with nothing (two empty texts neither); fewer
-words than a shingle make one shingle of all of them; repeated rows with one key are one vertex of the graph; extra
-columns are ignored.
+words than a shingle make one shingle of all of them; very long texts are taken whole; a row with a null key is kept
+and has a null component; repeated rows with one key are one vertex of the graph, and where their texts differ the one
+with the least hash speaks for it (each row counts its own shingles); extra columns are ignored, whatever their names;
+an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -29,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, read, stage
+from .common import components, free_name, join_unique, read, stage
 from .shingles import mix64, shingle_hashes
 
 BASE, RATE, TOP = 1.001, 20.0, 65_534
@@ -96,7 +98,7 @@ def _sketches(k: int, m: int):
                 key.append(d if len(h) else None)
                 sketch.append(registers(h, m).tobytes() if len(h) else None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(sketch, pa.binary())], ["id", "n", "set_key", "sketch"]
+                [batch.column(0), batch.column(2), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(sketch, pa.binary())], ["id", "th", "n", "set_key", "sketch"]
             )
 
     return run
@@ -185,11 +187,23 @@ def _sets(k: int):
     return run
 
 
-def verify(pairs: DataFrame, docs: DataFrame, k: int, threshold: tuple[int, int]) -> DataFrame:
-    """The pairs (a, b) with threshold[1] * |intersection| >= threshold[0] * |union| on the full sets of docs (id, text)."""
-    used = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    sets = stage(docs.join(used, "id", "left_semi").mapInArrow(_sets(k), "id long, s array<long>"), "sets")
-    both = pairs.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
+def _with_counts(rows: DataFrame, key: str, payload: DataFrame) -> tuple[DataFrame, int]:
+    """(payload with _n, how many rows have its key; the number of rows): the right side of join_unique."""
+    n = stage(rows.groupBy(key).agg(F.count("*").alias("_n")), "counts")
+    return payload.join(n, key), n.agg(F.sum("_n")).first()[0] or 0
+
+
+def _sets_of(ids: DataFrame, docs: DataFrame, reps: DataFrame, k: int) -> DataFrame:
+    """(id, s): the full set of each of these vertices, from the text that speaks for it; staged."""
+    asked = ids.join(reps.select("id", "th"), "id")
+    return stage(docs.join(asked, ["id", "th"], "left_semi").select("id", "text").mapInArrow(_sets(k), "id long, s array<long>"), "sets")
+
+
+def verify(pairs: DataFrame, docs: DataFrame, reps: DataFrame, k: int, threshold: tuple[int, int]) -> DataFrame:
+    """The pairs (a, b) with threshold[1] * |intersection| >= threshold[0] * |union| on the full sets of docs."""
+    sets = _sets_of(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), docs, reps, k)
+    lead, total = _with_counts(pairs, "a", sets.select(F.col("id").alias("a"), F.col("s").alias("sa")).dropDuplicates(["a"]))
+    both = join_unique(pairs.join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b"), lead, "a", "_n", total)
     both = both.withColumn("i", F.size(F.array_intersect("sa", "sb")).cast("long"))
     return both.where(F.lit(threshold[1]) * F.col("i") >= F.lit(threshold[0]) * (F.size("sa") + F.size("sb") - F.col("i"))).select("a", "b")
 
@@ -199,40 +213,51 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", k:
     threshold = percent / 100
     bands = bands_for(threshold)
     m = bands * ROWS
-    ids = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text"))
-    sk = stage(ids.mapInArrow(_sketches(k, m), "id long, n long, set_key binary, sketch binary"), "sketch")
-    classes = sk.where("set_key is not null").groupBy("set_key").agg(F.min("id").alias("rep"))
-    member = stage(sk.select("id", "n", "set_key").join(classes, "set_key", "left").select("id", "n", "rep"), "member")
-    # min(id) twice, not first(sketch): one row of a class carries its sketch
-    reps = stage(sk.join(member.where("id = rep").select("id").distinct(), "id").select("id", "n", "sketch").dropDuplicates(["id"]), "reps")
+    ids = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text"), F.xxhash64(F.col(text)).alias("th"))
+    sk = stage(ids.mapInArrow(_sketches(k, m), "id long, th long, n long, set_key binary, sketch binary"), "sketch")
+    some = F.col("set_key").isNotNull() & F.col("id").isNotNull()
+    classes = stage(sk.where(some).groupBy("set_key").agg(F.min("id").alias("rep"), F.count("*").alias("_n")), "classes")
+    total = classes.agg(F.sum("_n")).first()[0] or 0
+    member = join_unique(sk.where(some).select("id", "n", "set_key"), classes, "set_key", "_n", total).select("id", "n", "rep")
+    member = stage(member.unionByName(sk.where(~some).select("id", "n", F.lit(None).cast("long").alias("rep"))), "member")
+    # one row for each vertex: of several texts the one with the least hash
+    reps = sk.where(some).join(member.where("id = rep").select("id").distinct(), "id").groupBy("id").agg(F.min(F.struct("th", "n", "sketch")).alias("x"))
+    reps = stage(reps.select("id", "x.th", "x.n", "x.sketch"), "reps")
     buckets = reps.select("id", "sketch").mapInArrow(_band_keys(m, ROWS), "bucket long, id long")
-    shared = buckets.groupBy("bucket").agg(F.min("id").alias("lead"), F.count("*").alias("n_in")).where("n_in > 1")
-    pairs = buckets.join(shared, "bucket").where("id != lead").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
+    shared = stage(buckets.groupBy("bucket").agg(F.min("id").alias("lead"), F.count("*").alias("_n")).where("_n > 1"), "shared")
+    total = shared.agg(F.sum("_n")).first()[0] or 0
+    pairs = join_unique(buckets, shared, "bucket", "_n", total).where("id != lead").select(F.col("lead").alias("a"), F.col("id").alias("b")).distinct()
     pairs = stage(pairs, "pairs")
     side = lambda x: reps.select(F.col("id").alias(x), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"))
-    stars = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(_estimated(threshold, m), "a long, b long")
-    links = stage(verify(stars, ids, k, (percent, 100)), "links")
+    lead, total = _with_counts(pairs, "a", side("a"))
+    stars = join_unique(pairs.join(side("b"), "b"), lead, "a", "_n", total).select("a", "b", "na", "nb", "sa", "sb").mapInArrow(_estimated(threshold, m), "a long, b long")
+    links = stage(verify(stage(stars, "stars"), ids, reps, k, (percent, 100)), "links")
     first = components(links)
     # All members of the buckets of one leader meet in blocks where they are still of several components.
     at = pairs.unionByName(pairs.select("a", F.col("a").alias("b")).distinct()).select(F.col("a").alias("lead"), F.col("b").alias("id"))
-    at = at.join(first, "id", "left").select("lead", "id", F.coalesce("component", "id").alias("comp")).join(reps.select("id", "n"), "id")
-    open_ = at.groupBy("lead").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count("*").alias("rows"), F.sum("n").alias("grams")).where("c0 != c1 and rows > 2")
-    n_blocks = F.greatest(F.ceil(F.col("rows") / block), F.ceil(F.col("grams") / block_grams)).cast("int")
-    at = stage(at.join(open_.select("lead", n_blocks.alias("_nb")), "lead").select("lead", "id", "comp", "_nb"), "open")
-    sets = ids.join(at.select("id").distinct(), "id", "left_semi").dropDuplicates(["id"]).mapInArrow(_sets(k), "id long, s array<long>")
+    at = stage(at.join(first, "id", "left").select("lead", "id", F.coalesce("component", "id").alias("comp")).join(reps.select("id", "n"), "id"), "meet")
+    leads = at.groupBy("lead").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count("*").alias("_n"), F.sum("n").alias("grams"))
+    leads = stage(leads, "leads")
+    total = leads.agg(F.sum("_n")).first()[0] or 0
+    n_blocks = F.greatest(F.ceil(F.col("_n") / block), F.ceil(F.col("grams") / block_grams)).cast("int")
+    open_ = leads.where("c0 != c1 and _n > 2").select("lead", "_n", n_blocks.alias("_nb"))
+    at = stage(join_unique(at, open_, "lead", "_n", total).select("lead", "id", "comp", "_nb"), "open")
+    sets = _sets_of(at.select("id").distinct(), ids, reps, k).dropDuplicates(["id"])
     at = at.withColumn("_x", F.pmod(F.xxhash64("id"), F.col("_nb")).cast("int")).withColumn("_o", F.explode(F.sequence(F.lit(0), F.col("_nb") - 1)))
-    at = at.select("lead", F.least("_x", "_o").alias("i"), F.greatest("_x", "_o").alias("j"), "id", "comp").join(stage(sets, "opensets"), "id")
+    at = at.select("lead", F.least("_x", "_o").alias("i"), F.greatest("_x", "_o").alias("j"), "id", "comp").join(sets, "id")
     more = stage(at.groupBy("lead", "i", "j").applyInPandas(_across(percent), "a long, b long"), "more")
     links = links.unionByName(more)
     final = components(links).withColumnRenamed("id", "rep")
-    out = member.join(final, "rep", "left").select("id", "n", F.coalesce("component", "rep", "id").alias("component_id"))
-    return out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), "component_id", (F.col("id") == F.col("component_id")).alias("kept"))
+    out = member.where("rep is not null").join(final, "rep", "left").select("id", "n", F.coalesce("component", "rep").alias("component_id"))
+    out = out.unionByName(member.where("rep is null").select("id", "n", F.col("id").alias("component_id")))
+    return out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), "component_id", F.coalesce(F.col("id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
 def drop_near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = 5, percent: int = 80) -> DataFrame:
     """The rows of docs that stay: the smallest key of each component, with all columns; rows without a key stay."""
-    gone = near_duplicates(docs, key, text, k, percent).where("not kept").select(F.col(key).alias("_gone")).distinct()
-    return docs.join(gone, docs[key] == F.col("_gone"), "left_anti")
+    name = free_name("gone", docs.columns)
+    gone = near_duplicates(docs, key, text, k, percent).where("not kept").select(F.col(key).alias(name)).distinct()
+    return docs.join(gone, docs[key].cast("long") == gone[name], "left_anti")
 
 
 def op8_set_sketch(spark: SparkSession, sf_dir: str) -> DataFrame:
