@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -37,18 +37,20 @@ def trigram_stats(edges: DataFrame) -> DataFrame:
 
 @dataclass(frozen=True)
 class LabelStats:
-    """Collected statistics: one row per label and per pair of labels, however large the graph."""
+    """Collected statistics: one row per label, pair and triple of labels, however large the graph."""
 
     count: dict[str, int]
     srcs: dict[str, int]
     dsts: dict[str, int]
     bigram: dict[tuple[str, str], int]
+    trigram: dict[tuple[str, str, str], int] = field(default_factory=dict)
 
     @classmethod
     def collect(cls, edges: DataFrame) -> LabelStats:
         u = label_stats(edges).collect()
-        b = bigram_stats(edges.unionAll(edges.select(F.col("dst").alias("src"), F.concat(F.lit("^"), "label").alias("label"), F.col("src").alias("dst")))).collect()
+        both = edges.select("src", "label", "dst").unionAll(edges.select(F.col("dst").alias("src"), F.concat(F.lit("^"), "label").alias("label"), F.col("src").alias("dst")))
+        b, t = bigram_stats(both).collect(), trigram_stats(both).collect()
         c, s, d = ({r["label"]: r[k] for r in u} for k in ("edges", "distinct_src", "distinct_dst"))
         for x in list(c):
             c["^" + x], s["^" + x], d["^" + x] = c[x], d[x], s[x]
-        return cls(c, s, d, {(r["first"], r["second"]): r["paths"] for r in b})
+        return cls(c, s, d, {(r["first"], r["second"]): r["paths"] for r in b}, {(r["first"], r["second"], r["third"]): r["paths"] for r in t})

@@ -401,6 +401,17 @@ def plan_choice(s, d):
     return s.createDataFrame(rows, "workload string, query string, plan string, walks double, least double")
 
 
+@query(values("workload, query, least", *[(w, f"q{i}", True) for w in ("w1", "w2", "w3") for i in range(len(queries_of(w)))]))
+def plan_least(s, d):
+    """Whether the chosen plan's estimate is the least of all plans of the space, to a ten-thousandth."""
+    rows = []
+    for w in ("w1", "w2", "w3"):
+        r = Runs.of(s, d, w)
+        est = Estimator(r.stats)
+        rows += [(w, f"q{i}", best_plan(q, est).estimate.walks <= min(all_costs(q, est)) * 1.0001) for i, q in enumerate(r.queries)]
+    return s.createDataFrame(rows, "workload string, query string, least boolean")
+
+
 @query()
 def plan_explain(s, d):
     u = Runs.of(s, d, "w2").plan("settled")
@@ -437,13 +448,33 @@ def crpq_basic(s, d):
     return eval_conjunctive(s, d, [parse_query("?x richer ?y"), parse_query("?x segLeader/livesIn ?z")]).select("x", "y", "z").distinct()
 
 
+def atom_order(atoms: list, plans: list) -> list[int]:
+    """The smallest estimated atom first, then always the smallest that shares a variable with those before it."""
+    names = [{t.name for t in (q.start, q.end) if isinstance(t, Var)} for q in atoms]
+    order: list[int] = []
+    while len(order) < len(atoms):
+        seen = set().union(*(names[i] for i in order)) if order else set()
+        order.append(min((i for i in range(len(atoms)) if i not in order), key=lambda i: (bool(order) and not names[i] & seen, plans[i].estimate.pairs, i)))
+    return order
+
+
 def eval_conjunctive(s: SparkSession, d: str, atoms) -> DataFrame:
-    """Path queries joined on the variables they share."""
-    out = None
-    for i, q in enumerate(atoms):
-        got = run_frontiers(s, [plan_forward(q, f"a{i}")], EdgeCatalog.of(s, d).edges(labels_of(q.expr))).pairs
-        got = got.select(*[F.col(c).alias(t.name) for c, t in (("src", q.start), ("dst", q.end)) if isinstance(t, Var)])
-        out = got if out is None else out.join(got, sorted(set(out.columns) & set(got.columns)))
+    """Path queries by their own best plans in one batch, joined on the variables they share, the smallest first."""
+    catalog = EdgeCatalog.of(s, d)
+    labels = set().union(*(labels_of(q.expr) for q in atoms))
+    est = Estimator(catalog.stats(labels))
+    plans = [best_plan(q, est, f"a{i}") for i, q in enumerate(atoms)]
+    run, out = run_frontiers(s, plans, catalog.edges(labels)), None
+    for i in atom_order(atoms, plans):
+        q = atoms[i]
+        got = run.of(f"a{i}")
+        got = got.where("src = dst") if isinstance(q.start, Var) and q.start == q.end else got
+        ends = {t.name: c for c, t in (("src", q.start), ("dst", q.end)) if isinstance(t, Var)}
+        got = got.select(*[F.col(c).alias(v) for v, c in ends.items()] or [F.lit(True).alias(f"_a{i}")]).distinct()
+        shared = [] if out is None else sorted(set(out.columns) & set(got.columns))
+        if out is not None and not shared:
+            raise ValueError(f"{q} shares no variable with the other atoms: its answers would be paired with all of theirs")
+        out = got if out is None else out.join(got, shared)
     return out
 
 
