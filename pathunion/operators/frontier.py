@@ -5,9 +5,10 @@ last with the moves of their state (a few rows, bounded by the plans) and with t
 groups what was reached with the number of walks that reached it, marks what is new against the tuples kept so far,
 and adds a round to them. Its ledger is one small aggregate of the stored columns, so a task that runs twice counts once.
 
-Edges lie bucketed by (kind, label, key) and the tuples kept by (seed, node, q): a round exchanges the frontier to its
-edges and what it reached to the tuples kept, and neither edges nor kept tuples move. The kept tuples are read once a
-round, past a hash table of what was reached, and not sorted. At the end both tables are deleted.
+Above `large` rows, edges lie bucketed by (kind, label, key) and the tuples kept by (seed, node, q): a round exchanges the
+frontier to its edges and what it reached to the tuples kept, and neither edges nor kept tuples move; the kept tuples
+are read once a round, past a hash table of what was reached, and not sorted. Below it they are plain files, which
+adaptive execution broadcasts or reads in few tasks. At the end all of it is deleted.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathunion.plans.ir import FrontierPlan
-from pathunion.sources.staging import Buckets, stage
+from pathunion.sources.staging import Buckets, stage, unstage
 
 LEDGER = "plan string, part string, round int, graph_walks long, view_walks long, new_tuples long"
 
@@ -44,6 +45,49 @@ class FrontierResult:
         return self.pairs.where(F.col("plan") == plan).select("src", "dst")
 
 
+#: Rows from which edges and kept tuples are bucketed: some hundred MB.
+LARGE = 20_000_000
+
+
+class _Known:
+    """The tuples kept, round by round: plain files, and a bucketed table once there are many."""
+
+    def __init__(self, spark: SparkSession, large: int):
+        self.spark, self.large, self.rounds, self.table, self.total = spark, large, [], None, 0
+
+    def add(self, df: DataFrame) -> None:
+        k = len(self.rounds)
+        if self.table:
+            self.table.add(df, k)
+            self.rounds.append(self.table.rows(k))
+        else:
+            self.rounds.append(stage(df, "round"))
+
+    def last(self) -> DataFrame:
+        return self.table.rows(len(self.rounds) - 1) if self.table else self.rounds[-1]
+
+    def rows(self) -> DataFrame:
+        if self.table:
+            return self.table.rows()
+        return self.spark.read.schema(self.rounds[0].schema).parquet(*[r.staged_at for r in self.rounds])
+
+    def grown(self, fresh: int) -> None:
+        """Moves to the table when the tuples kept have become many."""
+        self.total += fresh
+        if not self.table and self.total > self.large:
+            plain, self.table = self.rounds, Buckets(self.spark, "rounds", ["seed", "node", "q"])
+            for k, r in enumerate(plain):
+                self.table.add(r.repartition(self.table.buckets, "seed", "node", "q"), k)
+                unstage(r)
+
+    def drop(self) -> None:
+        if self.table:
+            self.table.drop()
+        else:
+            for r in self.rounds:
+                unstage(r)
+
+
 def _directed(edges: DataFrame, symbols: set[str]) -> DataFrame:
     """(label, src, dst) with a row set of its own for each ^label asked for."""
     e = edges.select("label", "src", "dst")
@@ -55,7 +99,7 @@ def _directed(edges: DataFrame, symbols: set[str]) -> DataFrame:
     return out
 
 
-def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFrame, nodes: DataFrame | None = None, views: dict[str, DataFrame] | None = None, max_rounds: int = 10_000) -> FrontierResult:
+def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFrame, nodes: DataFrame | None = None, views: dict[str, DataFrame] | None = None, max_rounds: int = 10_000, large: int = LARGE) -> FrontierResult:
     """Runs child views first, then all plans in one loop. views: ready view pairs (src, dst) by name.
 
     nodes (column node) are the nodes that zero-length paths hold for; without it, the ends of the edges are.
@@ -63,7 +107,7 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
     views, ledger = dict(views or {}), []
     children = {c.name: c for p in plans for c in p.children if c.name not in views}
     if children:
-        got = run_frontiers(spark, list(children.values()), edges, nodes, views, max_rounds)
+        got = run_frontiers(spark, list(children.values()), edges, nodes, views, max_rounds, large)
         ledger += [(r[0], "view", *r[2:]) for r in got.ledger]
         held = stage(got.pairs, "views")
         views |= {n: held.where(F.col("plan") == n).select("src", "dst") for n in children}
@@ -77,9 +121,12 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
     if not sides:  # plans that read a view and walk nothing
         sides = [table.select(F.lit("append").alias("kind"), "label", F.col("src").alias("key"), F.col("dst").alias("other"))]
     every = sides[0] if len(sides) == 1 else sides[0].unionAll(sides[1])
-    around = Buckets(spark, "adjacent", ["kind", "label", "key"])
-    around.add(every.repartition(around.buckets, "kind", "label", "key"), 0)
-    adjacent = around.rows()
+    adjacent, around = stage(every, "adjacent"), None
+    if adjacent.count() > large:
+        plain, around = adjacent, Buckets(spark, "adjacent", ["kind", "label", "key"])
+        around.add(plain.repartition(around.buckets, "kind", "label", "key"), 0)
+        adjacent = around.rows()
+        unstage(plain)
     offset, first = {}, 0
     for p in plans:
         offset[p.name] = first
@@ -114,18 +161,20 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
     seeds = starts[0]
     for s in starts[1:]:
         seeds = seeds.unionAll(s)
-    known = Buckets(spark, "rounds", ["seed", "node", "q"])
+    known = _Known(spark, large)
     first = seeds.select("seed", "node", F.col("q").cast("int").alias("q"), F.lit(0).cast("long").alias("graph"), "view", F.lit(True).alias("fresh"))
-    known.add(first.repartition(known.buckets, "seed", "node", "q"), 0)
+    known.add(first)
 
     def tally(k: int) -> int:
-        rows = known.rows(k).groupBy(which.alias("plan")).agg(F.sum("graph").alias("g"), F.sum("view").alias("v"), F.count_if("fresh").alias("n")).collect()
+        rows = known.last().groupBy(which.alias("plan")).agg(F.sum("graph").alias("g"), F.sum("view").alias("v"), F.count_if("fresh").alias("n")).collect()
         ledger.extend((r.plan, "main", k, int(r.g), int(r.v), int(r.n)) for r in sorted(rows, key=lambda r: r.plan))
-        return sum(r.n for r in rows)
+        fresh = sum(r.n for r in rows)
+        known.grown(fresh)
+        return fresh
 
     tally(0)
     for k in range(1, max_rounds + 1):
-        delta = known.rows(k - 1).where("fresh").select("seed", "node", "q")
+        delta = known.last().where("fresh").select("seed", "node", "q")
         step = delta.join(F.broadcast(moves), "q").withColumn("key", F.when(F.col("kind") == "append", F.col("node")).otherwise(F.col("seed")))
         step = step.join(adjacent, ["kind", "label", "key"])
         ahead = F.col("kind") == "append"
@@ -136,8 +185,8 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
         )
         got = step.groupBy("seed", "node", "q").agg(F.sum("graph").alias("graph"), F.sum("view").alias("view"))
         seen = known.rows().where("fresh").select("seed", "node", "q", F.lit(True).alias("old"))
-        out = got.hint("shuffle_hash").join(seen, ["seed", "node", "q"], "left").select("seed", "node", "q", "graph", "view", F.col("old").isNull().alias("fresh"))
-        known.add(out, k)
+        out = (got.hint("shuffle_hash") if known.table else got).join(seen, ["seed", "node", "q"], "left").select("seed", "node", "q", "graph", "view", F.col("old").isNull().alias("fresh"))
+        known.add(out)
         if not tally(k):
             break
     else:
@@ -154,7 +203,7 @@ def run_frontiers(spark: SparkSession, plans: list[FrontierPlan], edges: DataFra
         keep = keep | ok
     pairs = stage(found.where(keep).select(which.alias("plan"), F.col("seed").alias("src"), F.col("node").alias("dst")).distinct(), "pairs")
     known.drop()
-    around.drop()
+    around.drop() if around else unstage(adjacent)
     return FrontierResult(pairs, ledger)
 
 

@@ -155,3 +155,13 @@ def test_neighbours_across_blocks(spark):
             vs = [v for _, _, v in sorted((r for r in rows if r[0] == g), key=lambda r: (r[1], r[2]))]
             want |= set(zip(vs, vs[1:])) if ahead else set(zip(vs[1:], vs))
         assert {tuple(r) for r in neighbours(df, "g", ["o", "v"], "v", ahead).collect()} == want
+
+
+def test_bucketed_search_equals_the_plain_one(spark):
+    """Few rows make plain files, many make bucketed tables, and a search can grow from one to the other."""
+    e = spark.createDataFrame(EDGES, "src long, label string, dst long")
+    q = parse_query("?s a/(b|^c)+/d? ?t")
+    runs = [run_frontiers(spark, [plan_forward(q, "p")], e, large=n) for n in (10**9, 0, 300)]
+    assert len({tuple(r.ledger) for r in runs}) == 1
+    assert len({frozenset(map(tuple, r.of("p").collect())) for r in runs}) == 1
+    assert not [t for t in spark.catalog.listTables() if t.name.startswith("pathunion_")]
