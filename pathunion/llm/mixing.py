@@ -1,8 +1,8 @@
 """Mixing sources to target weights through a multivariate-hypergeometric splitting tree.
 
 A source's documents are dealt into blocks by hash. Its target asks for whole passes over the source and a rest; the
-rest takes blocks in a seeded order while they fit, and the next block gives the documents that fit best, so documents
-stay whole. The block draws of all sources are then split among the output shards: at each node of a binary tree a
+rest takes blocks in a seeded order while they fit, and the next `edge_blocks` blocks give the documents that fit best,
+so documents stay whole. The block draws of all sources are then split among the output shards: at each node of a binary tree a
 multivariate-hypergeometric draw deals the exact quotas to the left and the right half. A source's permuted draws go to
 the shards in disjoint runs of those lengths, and a shard is shuffled by a seeded key.
 
@@ -11,7 +11,9 @@ raise. Blocks of a source are at most 65,536 rows for any size of it.
 
 Defined results: null text has size 0 and is never needed by a quota but rides along in its block; a null source is a
 source of its own, last in order; no words at all give targets of 0; an empty table gives an empty one; repeated rows
-with equal keys fall in one block and are drawn together.
+with equal keys (null keys too) in one source fall in one block and are drawn together; ties go by the hash of the key;
+very long documents stay whole, so a source whose quota is smaller than its shortest document stays short; extra columns
+are ignored, or kept by `mixed_documents`, whatever their names.
 """
 
 from __future__ import annotations
@@ -82,8 +84,8 @@ def _best_fit(pdf: pd.DataFrame) -> pd.DataFrame:
     return pdf.assign(_take=np.array(take, dtype=bool))[["_k", "_take"]]
 
 
-def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000) -> tuple[DataFrame, DataFrame]:
-    """(per document: key, _s, sid, block, _k, size, source_size, target, times, taken), (per block: sid, block, _shards by draw)."""
+def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000, edge_blocks: int = 8) -> tuple[DataFrame, DataFrame]:
+    """(per document: key, _s, sid, block, _k, size, source_size, target, times), (per block: sid, block, _shards by draw)."""
     spark = docs.sparkSession
     base = stage(docs.select(F.col(key), F.col(source).alias("_s"), word_count(F.col(text)).alias("size"), F.xxhash64(F.lit(seed), F.col(key)).alias("_k")), "mix")
     rows = base.groupBy("_s").agg(F.sum("size").alias("words"), F.count("*").alias("docs")).limit(max_sources + 1).collect()
@@ -103,15 +105,19 @@ def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str
     by_block = lit.groupBy("sid", "block").agg(F.sum("size").alias("w"), F.first("rest").alias("rest"), F.first("passes").alias("passes"))
     order = F.xxhash64(F.lit(seed), F.lit("order"), "sid", "block")
     before = Window.partitionBy("sid").orderBy(order, "block").rowsBetween(Window.unboundedPreceding, -1)
-    kept = by_block.withColumn("_b", F.coalesce(F.sum("w").over(before), F.lit(0)))
-    kept = kept.withColumn("part", F.when(F.col("_b") + F.col("w") <= F.col("rest"), "whole").when(F.col("_b") < F.col("rest"), "edge").otherwise("none"))
-    kept = stage(kept.select("sid", "block", "part", (F.col("rest") - F.col("_b")).alias("_left"), "passes"), "mixblocks")
+    at = Window.partitionBy("sid").orderBy(order, "block")
+    kept = by_block.withColumn("_b", F.coalesce(F.sum("w").over(before), F.lit(0))).withColumn("_n", F.row_number().over(at))
+    whole = F.col("_b") + F.col("w") <= F.col("rest")
+    filled = F.max(F.when(whole, F.struct(F.col("_n").alias("n"), (F.col("_b") + F.col("w")).alias("w")))).over(Window.partitionBy("sid"))
+    kept = kept.withColumn("_f", filled).withColumn("_after", F.col("_n") - F.coalesce("_f.n", F.lit(0))).withColumn("_left", F.col("rest") - F.coalesce("_f.w", F.lit(0)))
+    kept = kept.withColumn("part", F.when(whole, "whole").when((F.col("_left") > 0) & (F.col("_after") <= edge_blocks), "edge").otherwise("none"))
+    kept = stage(kept.select("sid", "block", "part", "_left", "passes"), "mixblocks")
     edge = lit.join(kept.where("part = 'edge'").select("sid", "block", "_left"), ["sid", "block"]).select("sid", "_left", "size", "_k")
     chosen = edge.groupBy("sid").applyInPandas(lambda p: _best_fit(p).assign(sid=p["sid"].iloc[0])[["sid", "_k", "_take"]], "sid int, _k long, _take boolean").where("_take").select("sid", "_k").distinct()
     got = lit.join(kept.where("part = 'whole'").select("sid", "block", F.lit(1).alias("_w")), ["sid", "block"], "left")
     got = got.join(chosen.withColumn("_e", F.lit(1)), ["sid", "_k"], "left")
     times = F.col("passes") + F.coalesce("_w", F.lit(0)) + F.when(F.col("passes") < most, F.coalesce("_e", F.lit(0))).otherwise(0)
-    per_doc = got.withColumn("times", F.least(times, F.lit(most)).cast("int")).withColumn("taken", F.col("times") * F.col("size"))
+    per_doc = got.withColumn("times", F.least(times, F.lit(most)).cast("int"))
     # Draws: pass by pass, blocks in the seeded order of that pass; disjoint runs of them go to the shards.
     n_draws = F.least(F.col("passes") + (F.col("part") != "none").cast("int"), F.lit(most))
     draws = kept.where(n_draws > 0).select("sid", "block", F.explode(F.sequence(F.lit(1), n_draws)).alias("draw"))
@@ -121,12 +127,12 @@ def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str
         quota[r["sid"]] = r["count"]
     dealt = split_tree(quota, shards, seed).cumsum(axis=1)
     bounds = spark.createDataFrame([(i, [int(x) for x in dealt[i]]) for i in range(len(rows))], "sid int, bounds array<long>")
-    at = Window.partitionBy("sid").orderBy("draw", F.xxhash64(F.lit(seed), "sid", "draw", "block"), "block")
-    placed = draws.withColumn("_n", F.row_number().over(at) - 1).join(F.broadcast(bounds), "sid")
+    deal = Window.partitionBy("sid").orderBy("draw", F.xxhash64(F.lit(seed), "sid", "draw", "block"), "block")
+    placed = draws.withColumn("_n", F.row_number().over(deal) - 1).join(F.broadcast(bounds), "sid")
     placed = placed.select("sid", "block", "draw", F.size(F.filter("bounds", lambda b: b <= F.col("_n"))).alias("shard"))
     runs = placed.groupBy("sid", "block").agg(F.sort_array(F.collect_list(F.struct("draw", "shard"))).alias("_shards"))
     runs = stage(runs.select("sid", "block", F.transform("_shards", lambda x: x["shard"]).alias("_shards")), "mixdeal")
-    return per_doc.select(key, "_s", "sid", "block", "_k", "size", "source_size", "target", "times", "taken"), runs
+    return per_doc.select(key, "_s", "sid", "block", "_k", "size", "source_size", "target", "times"), runs
 
 
 def _drawn(rows: DataFrame, runs: DataFrame, seed: int) -> DataFrame:
@@ -139,7 +145,8 @@ def _drawn(rows: DataFrame, runs: DataFrame, seed: int) -> DataFrame:
 def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000) -> tuple[DataFrame, DataFrame]:
     """(per document: key, size, source_size, target, times, taken, shards, shuffle_keys), (draws: key, draw, shard, shuffle_key)."""
     per_doc, runs = _deal(docs, key, text, source, shards, seed, block_docs, most, max_sources)
-    taken = _drawn(per_doc, runs, seed).select(key, "size", "source_size", "target", "times", "taken", "shards", "shuffle_keys")
+    taken = _drawn(per_doc, runs, seed).withColumn("taken", F.size("shards") * F.col("size"))  # what the shards draw
+    taken = taken.select(key, "size", "source_size", "target", "times", "taken", "shards", "shuffle_keys")
     draws = taken.select(key, "shuffle_keys", F.posexplode("shards").alias("_i", "shard"))
     return taken, draws.select(key, (F.col("_i") + 1).alias("draw"), "shard", F.element_at("shuffle_keys", F.col("_i") + 1).alias("shuffle_key"))
 
@@ -163,6 +170,8 @@ def mixed_documents(docs: DataFrame, key: str = "doc_id", seed: int = 0, shards:
 
 def write_mix(docs: DataFrame, path: str, key: str = "doc_id", seed: int = 0, files_per_shard: int = 8) -> None:
     """Writes the mix as Parquet by shard, each file shuffled by the seeded key."""
+    if {"draw", "shard", "shuffle_key"} & {c.lower() for c in docs.columns}:
+        raise ValueError("the columns draw, shard and shuffle_key are written beside those of docs: rename docs' own")
     out = _drawn_rows(docs, key, seed, 16).select("_row.*", "draw", "shard", "shuffle_key")
     salt = F.pmod("shuffle_key", F.lit(files_per_shard))
     out.repartition("shard", salt).sortWithinPartitions("shard", "shuffle_key").write.partitionBy("shard").parquet(path)
