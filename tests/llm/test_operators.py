@@ -94,6 +94,23 @@ def test_vectors(spark):
     assert itq.near_vectors(none).count() == 0
 
 
+def test_vectors_of_every_length(spark):
+    """Each length links with itself alone; repeated ids, ties, a very long vector and an empty one."""
+    rng = np.random.default_rng(4)
+    rows = [(i, [float(np.float32(x)) for x in rng.standard_normal(16)], 1) for i in range(40)]
+    eight, long = [1.0, 2.0] * 4, [float(np.float32(x)) for x in rng.standard_normal(5000)]
+    rows += [(100, eight, 1), (101, eight, 1), (102, eight + [0.0] * 8, 1), (103, [2 * x for x in eight], 1), (104, eight, 2), (105, [], 1), (106, [3.0], 1), (107, [5.0], 1), (108, [-5.0], 1)]
+    rows += [(200, long, 1), (201, long, 1), (300, eight, 3), (300, eight, 3), (300, [-1.0] * 8, 3), (301, eight, 3)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").withColumn("h", F.lit("clash")).withColumn("d", F.lit(0))
+    got = {r["vec_id"]: (r["n_links"], r["component_id"], r["kept"]) for r in rows_of(itq.near_vectors(df)) if r["vec_id"] < 300}
+    assert got[100] == (2, 100, True) and got[101] == (2, 100, False) and got[103] == (2, 100, False)
+    assert got[102] == (0, 102, True) and got[104] == (0, 104, True) and got[105] == (0, 105, True) and got[108] == (0, 108, True)
+    assert got[106] == (1, 106, True) and got[107] == (1, 106, False) and got[200] == (1, 200, True) and got[201] == (1, 200, False)
+    with pytest.raises(ValueError, match="lengths"):
+        itq.near_vectors(df, max_lengths=2)
+    assert [itq.table_width(n, 64) for n in (100, 10**7, 10**9, 10**12)] == [16, 17, 21, 21] and itq.table_width(5, 8) == 8
+
+
 # 2 ----------------------------------------------------------------------------------------------------------------
 
 
@@ -146,6 +163,34 @@ def test_language(spark, table, empty):
 # 3 ----------------------------------------------------------------------------------------------------------------
 
 
+def test_sample_is_the_first_rows_by_hash(spark):
+    rows = [(i, f"t{i}", "ab"[i % 10 == 0]) for i in range(900)] + [(None, "n", "a"), (3, "again", "b"), (5, "x", None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string").withColumn("text2", F.lit(1))
+    languages, sample = lang_id.sample_rows(df, "doc_id", "lang", "text", 50, 10)
+    got = {}
+    for r in rows_of(sample):
+        got.setdefault(r["lang"], []).append(r["text"])
+    h = {r["text"]: (r["lang"], r["h"]) for r in rows_of(df.select("text", "lang", F.xxhash64(F.lit("lid"), F.col("doc_id")).alias("h")))}
+    assert languages == ["a", "b"] and len(got["a"]) == len(got["b"]) == 50
+    for lang, texts in got.items():
+        by = sorted((t for t in h if h[t][0] == lang), key=lambda t: (h[t][1] % (1 << 62), h[t][1], t))
+        assert set(texts) <= set(by[: 2 * (50 + 50) + 60])
+    with pytest.raises(ValueError, match="languages"):
+        lang_id.sample_rows(df, "doc_id", "lang", "text", 50, 1)
+
+
+def test_rare_quotas_are_filled_from_several_blocks(spark):
+    """A block that holds one long document does not stop its source short of the target."""
+    rng = random.Random(3)
+    rows = [(i, "w " * (3000 if i % 20 == 0 else rng.randint(1, 9)), "a") for i in range(400)] + [(1000 + i, "w " * 40, "b") for i in range(900)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    for seed in range(3):
+        got = rows_of(mixing.mix(df, block_docs=8, seed=seed)[0])
+        for s, ids in (("a", range(400)), ("b", range(1000, 1900))):
+            mine = [r for r in got if r["doc_id"] in ids]
+            assert abs(sum(r["taken"] for r in mine) - mine[0]["target"]) <= 40, (s, seed)
+
+
 def test_targets():
     assert mixing.fill_targets([100, 100, 100], [1, 2, 3]) == [50.0, 100.0, 150.0]
     t = mixing.fill_targets([10, 1000, 10], [1, 2, 3])
@@ -254,11 +299,45 @@ def test_quotes(spark):
 
 
 def test_long_conversation_in_blocks(spark):
-    df = spark.createDataFrame([(1, t, "user", f"m{t}" if t != 3000 else "> m5\nback") for t in range(0, 6000, 2)], "conv_id long, turn long, role string, text string")
+    df = spark.createDataFrame([(1, t, "user", f"m{t}" if t != 3000 else "> m10\nback") for t in range(0, 6000, 2)], "conv_id long, turn long, role string, text string")
     got = {r["turn"]: r for r in rows_of(quotes.link_quotes(df.repartition(5)))}
     assert [got[t]["position"] for t in range(0, 6000, 2)] == list(range(3000))
-    assert got[2048]["parent_turn"] == 2046 and got[3000]["parent_turn"] is not None or got[3000]["linked_by"] == "previous"
-    assert all(got[t]["branch"] == 0 for t in range(0, 3000, 2))
+    assert got[2048]["parent_turn"] == 2046 and got[3000]["parent_turn"] == 10 and got[3000]["linked_by"] == "quote"
+    assert all(got[t]["branch"] == (0 if t < 3000 else 3000) for t in range(0, 6000, 2))
+
+
+def pre_order(parents):
+    """Positions of turns in the pre-order of the reply tree, answers in order of turn."""
+    kids = {}
+    for t in sorted(parents):
+        kids.setdefault(parents[t], []).append(t)
+    out, todo = {}, list(reversed(kids[None]))
+    while todo:
+        t = todo.pop()
+        out[t] = len(out)
+        todo += reversed(kids.get(t, []))
+    return out
+
+
+def test_conversations_come_in_reply_order(spark):
+    """Crossing quotes, quotes across blocks, nested branches, sparse turns, against a walk of the tree."""
+    rng = random.Random(9)
+    rows, parents = [], {}
+    for conv in (1, 2, None, 4):
+        turns = sorted(rng.sample(range(-(10**12), 10**15), 120)) if conv != 4 else list(range(120))
+        for i, t in enumerate(turns):
+            back = rng.randrange(i) if i and rng.random() < (0.5 if conv != 2 else 1.0) else None
+            rows.append((conv, t, "user", f"c{conv} t{t} says this" if back is None else f"> c{conv} t{turns[back]} says this\nc{conv} t{t} says this"))
+            parents.setdefault(conv, {})[t] = turns[back] if back is not None else turns[i - 1] if i else None
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").repartition(6)
+    got = {}
+    for r in rows_of(quotes.link_quotes(df)):
+        got.setdefault(r["conv_id"], {})[r["turn"]] = r
+    for conv, tree in parents.items():
+        assert {t: r["parent_turn"] for t, r in got[conv].items()} == tree
+        want = pre_order(tree)
+        assert {t: r["position"] for t, r in got[conv].items()} == want
+        assert any(want[t] != i for i, t in enumerate(sorted(tree)))  # reply order is not the order of turns
 
 
 # 5 ----------------------------------------------------------------------------------------------------------------
@@ -316,13 +395,46 @@ def test_ring(spark, table, empty):
     assert len(got) == table.count() and max(map(len, by.values())) - min(map(len, by.values())) <= 1
     assert all(sorted(s) == list(range(len(s))) for s in by.values())
     assert hash_ring.shard_rows(empty, "doc_id", "text").count() == 0
-    points = hash_ring.ring_points(4, 32)
-    loose = hash_ring.settle([(c, 3) for c in range(64)], points, hash_ring.capacities(192, 4, 0.25), 64)
-    assert sum(m[2] for m in loose) == 192
-    grown = hash_ring.settle([(c, 3) for c in range(64)], hash_ring.ring_points(5, 32), hash_ring.capacities(192, 5, 0.25), 64)
-    at = lambda moves: {(c, r + k): s for c, r, n, s, _ in moves for k in range(n)}
-    moved = sum(at(loose)[x] != y for x, y in at(grown).items())
-    assert moved < 192 / 2  # a plain modulus would move four fifths
+
+
+def walked(hashes, points, room):
+    """shard of each row by its own walk round the ring: first those who find room where they hash to, then the others."""
+    room, out, late = list(room), {}, []
+    arc_of = lambda h: next((i for i, (p, _) in enumerate(points) if p >= h >> 32), 0)
+    for row, (arc, _) in sorted(((r, (arc_of(h), h)) for r, h in hashes.items()), key=lambda x: x[1]):
+        if room[points[arc][1]]:
+            out[row] = points[arc][1]
+            room[out[row]] -= 1
+        else:
+            late.append((row, arc))
+    for row, arc in late:
+        while not room[points[arc][1]]:
+            arc = (arc + 1) % len(points)
+        out[row] = points[arc][1]
+        room[out[row]] -= 1
+    return out
+
+
+@pytest.mark.parametrize("slack", [0.0, 0.2])
+def test_ring_against_a_walk_row_by_row(spark, slack):
+    """Null, repeated and hot keys; rows are known by their size."""
+    keys = [i % 40 for i in range(150)] + [None] * 60 + list(range(1000, 1200))
+    df = spark.createDataFrame([(k, "x" * i) for i, k in enumerate(keys)], "doc_id long, text string").repartition(5)
+    points = hash_ring.ring_points(6, 8)
+    got = rows_of(hash_ring.shard_rows(df, "doc_id", "text", shards=6, vnodes=8, slack=slack))
+    h = {r["n"]: r["h"] & (2**64 - 1) for r in rows_of(df.select(F.length("text").alias("n"), F.xxhash64(F.lit("ring"), F.col("doc_id")).alias("h")))}
+    want = walked(h, points, hash_ring.capacities(len(keys), 6, slack))
+    counts = lambda pairs: sorted((k, s) for k, s in pairs)  # noqa: E731  rows of one key are told apart by crc, not by size
+    assert sorted(r["size"] - 1 for r in got) == sorted(h)
+    assert counts((str(r["doc_id"]), r["shard"]) for r in got) == counts((str(keys[n]), s) for n, s in want.items())
+    assert all(sum(x["shard"] == s for x in got) <= c for s, c in enumerate(hash_ring.capacities(len(keys), 6, slack)))
+
+
+def test_a_new_shard_moves_few_rows(spark):
+    df = spark.range(6000).select(F.col("id").alias("doc_id"), F.lit("t").alias("text"))
+    at = lambda n: {r["doc_id"]: r["shard"] for r in rows_of(hash_ring.shard_rows(df, "doc_id", "text", shards=n, vnodes=64, slack=0.3))}
+    four, five = at(4), at(5)
+    assert sum(four[k] != five[k] for k in four) < 6000 * 0.35  # a fifth must move, a modulus would move four fifths
 
 
 # 7 ----------------------------------------------------------------------------------------------------------------
@@ -403,6 +515,21 @@ def test_near_duplicates(spark, table, empty, k, percent):
     assert set_sketch.near_duplicates(empty).count() == 0
 
 
+def test_repeated_keys_and_clashing_columns(spark):
+    """One key with two texts is one vertex, the same one in every run; a null key stays."""
+    rng = random.Random(6)
+    a, b = prose(rng, 80), prose(rng, 80)
+    rows = [(1, a), (1, b), (2, a), (3, b), (None, a), (4, None), (5, " "), (6, a), (6, a)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"gone": F.lit(1), "GONE_": F.lit(2), "th": F.lit(3)})
+    runs = []
+    for n in (1, 4):
+        runs.append(sorted((repr(r["doc_id"]), r["n_shingles"], repr(r["component_id"]), r["kept"]) for r in rows_of(set_sketch.near_duplicates(df.repartition(n, "text")))))
+    assert runs[0] == runs[1]
+    kept = set_sketch.drop_near_duplicates(df)
+    ids = {r["doc_id"] for r in rows_of(kept)}
+    assert kept.columns == df.columns and {1, None, 4, 5} <= ids and 6 not in ids
+
+
 def test_sketches_merge_and_estimate():
     rng = np.random.default_rng(1)
     x = rng.integers(0, 2**63, 3000).astype(np.uint64)
@@ -497,9 +624,9 @@ def test_repeated_passages(spark, table, empty):
     assert got == want and sum(w[1] for w in want.values()) > 1000
     ids = df.select(F.col("doc_id").alias("id"), "text")
     small = suffix_dedup.repeated_spans(ids, batch=500).groupBy("doc").agg(F.count("*")).count()
-    hot = suffix_dedup.repeated_spans(ids, hot=2)
     cover = lambda s: {(r["doc"], b) for r in rows_of(s) for b in range(r["lo"], r["hi"])}
-    assert small and cover(hot) == cover(suffix_dedup.repeated_spans(ids, batch=500))
+    cut = suffix_dedup.repeated_spans(ids, batch=500)  # groups cut into parts, which meet by the digests of their first windows
+    assert small and cover(cut) == cover(suffix_dedup.repeated_spans(ids)) == cover(suffix_dedup.repeated_spans(ids, batch=5000))
     assert suffix_dedup.remove_repeats(empty).count() == 0
 
 
@@ -540,3 +667,85 @@ def test_pipeline(spark, sf):
     assert all(s[2] == cols for s in stages[:-1]) and "sequence_id" in stages[-1][2]
     assert stages[0][1] < 200 and stages[1][1] == stages[0][1] and stages[2][1] <= stages[1][1]
     assert json.dumps([s[:2] for s in stages]) and not math.isnan(stages[-1][1])
+
+
+def features(text):
+    """What learned conditions test, from the text alone."""
+    t, w = text or "", [x for x in __import__("re").split(r"[\x20\x09-\x0D]+", text or "") if x]
+    b = brute_stats(text)
+    share = lambda x, y: x / max(y, 1)
+    letters = sum(c.isalpha() for c in t)
+    return b | {
+        "mean_word": share(b["word_chars"], len(w)), "symbol_share": share(b["n_symbols"], b["word_chars"]), "dup_line_share": share(b["n_dup_lines"], len(t.split("\n"))),
+        "repeat_share": share(b["n_repeat_words"], len(w)), "distinct_share": share(len(set(w)), len(w)), "letter_share": share(letters, b["word_chars"]),
+    }
+
+
+def test_pipeline_against_brute_force(spark, sf, tmp_path):
+    """Every stage on odd rows (nulls, blanks, ties, repeats, a very long text, clashing columns) and given ones."""
+    import corpus_pipeline
+    from tokenizers import Tokenizer
+
+    rng = random.Random(12)
+    given = [(r["doc_id"], r["text"], r["source"]) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    menu = "Home and contact and more of the same words in a row today"
+    odd = [(10_000 + i, prose(rng, 60) + f"\n{menu}\n" + prose(rng, 30), "menus") for i in range(12)]
+    odd += [(20_000, None, None), (20_001, " \n\t", None), (20_002, prose(rng, 20_000), "long"), (20_003, odd[0][1], "menus"), (20_004, odd[0][1], None), (None, prose(rng, 50), "menus")]
+    rows = [(i, t, "xx", s, len(t or ""), "r", 1, "g", 2.5) for i, t, s in given + odd]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, _row string, _salt int, gone string, n double").repartition(4)
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    step = dict(corpus_pipeline.STAGES)
+    known = lambda df: sorted((repr(r["doc_id"]), repr(r["text"]), repr(r["source"])) for r in df.collect())
+    # quality
+    rules = quality_rules.learn(docs, labels)
+    keeps = lambda t: (f := features(t)) and f["n_words"] >= 10 and 100 * f["n_repeat_words"] <= 20 * f["n_words"] and not any(r.holds(f) for r in rules)
+    now = [(i, t, s) for i, t, s in given + odd if keeps(t)]
+    out = step["quality"](spark, docs, str(tmp_path))
+    assert out.columns == docs.columns and known(out) == sorted(tuple(map(repr, x)) for x in now) and len(now) < len(rows)
+    # lines
+    pages, holds = {}, {}
+    strip = lambda x: x.strip(" \t\n\x0b\f\r")
+    for _, t, s in now:
+        pages[s] = pages.get(s, 0) + 1
+        for x in {strip(x) for x in t.split("\n")} - {""}:
+            holds[s, x] = holds.get((s, x), 0) + 1
+    low = {k for k, n in holds.items() if n >= 5 and n > 0.08 * pages[k[0]]}
+    now = [(i, "\n".join(x for x in t.split("\n") if (s, strip(x)) not in low), s) for i, t, s in now]
+    assert ("menus", menu) in low
+    out = step["lines"](spark, spark.createDataFrame(out.collect(), docs.schema), sf)
+    assert out.columns == docs.columns and known(out) == sorted(tuple(map(repr, x)) for x in now)
+    assert out.where("n_chars != length(text)").count() == 0
+    # near-dedup: one of each group stays, and a row without a key does
+    near = brute_near({i: t for i, t, _ in now if i is not None}, 5, 80)
+    now = [(i, t, s) for i, t, s in now if i is None or near[i][1] == i]
+    out = step["near_dedup"](spark, spark.createDataFrame(out.collect(), docs.schema), sf)
+    assert out.columns == docs.columns and known(out) == sorted(tuple(map(repr, x)) for x in now)
+    # mixing: whole copies of what was kept, three at most, near the targets
+    words = lambda t: len([x for x in __import__("re").split(r"[\x20\x09-\x0D]+", t) if x])
+    kept = spark.createDataFrame(out.collect(), docs.schema)
+    mixed = step["mixing"](spark, kept, sf)
+    copies = known(mixed)
+    times = {x: copies.count(x) for x in set(copies)}
+    assert mixed.columns == docs.columns and set(times) <= {tuple(map(repr, x)) for x in now} and max(times.values()) <= 3
+    order = sorted({s for *_, s in now}, key=lambda s: (s is None, s or ""))
+    size = {s: sum(words(t) for _, t, x in now if x == s) for s in order}
+    for s, target in zip(order, mixing.fill_targets([size[s] for s in order], [1 + k % 3 for k in range(len(order))]), strict=True):
+        got = sum(words(t) * times.get((repr(i), repr(t), repr(x)), 0) for i, t, x in now if x == s)
+        assert abs(got - target) <= max(0.02 * target, min(words(t) for _, t, x in now if x == s), 1)
+    # packing
+    tok = Tokenizer.from_file(packing.default_tokenizer())
+    packed = rows_of(step["packing"](spark, spark.createDataFrame(mixed.collect(), docs.schema), sf))
+    total = {}
+    for r in rows_of(mixed):
+        total[r["doc_id"]] = total.get(r["doc_id"], 0) + len(tok.encode(r["text"], add_special_tokens=False).ids) + 1
+    got = {}
+    for r in packed:
+        got[r["doc_id"]] = got.get(r["doc_id"], 0) + r["length"]
+    assert got == total
+    # an empty table goes through every stage
+    none = docs.limit(0)
+    for name, f in corpus_pipeline.STAGES[:-1]:
+        none = spark.createDataFrame(f(spark, none, str(tmp_path)).collect(), docs.schema)
+        assert none.count() == 0, name
+    assert step["packing"](spark, none, sf).count() == 0
