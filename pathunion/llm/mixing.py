@@ -1,8 +1,8 @@
 """Mixing sources to target weights through a multivariate-hypergeometric splitting tree.
 
 A source's documents are dealt into blocks by hash. Its target asks for whole passes over the source and a rest; the
-rest takes blocks in a seeded order while they fit, and the next `edge_blocks` blocks give the documents that fit best,
-so documents stay whole. The block draws of all sources are then split among the output shards: at each node of a binary tree a
+rest takes blocks in a seeded order while they fit, goes on with later blocks that still fit, and the first
+`edge_blocks` of the others give the documents that fit best, so documents stay whole. The block draws of all sources are then split among the output shards: at each node of a binary tree a
 multivariate-hypergeometric draw deals the exact quotas to the left and the right half. A source's permuted draws go to
 the shards in disjoint runs of those lengths, and a shard is shuffled by a seeded key.
 
@@ -84,7 +84,7 @@ def _best_fit(pdf: pd.DataFrame) -> pd.DataFrame:
     return pdf.assign(_take=np.array(take, dtype=bool))[["_k", "_take"]]
 
 
-def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000, edge_blocks: int = 8) -> tuple[DataFrame, DataFrame]:
+def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", shards: int = 16, seed: int = 0, block_docs: int = 256, most: int = 3, max_sources: int = 100_000, edge_blocks: int = 8, passes_over_blocks: int = 3) -> tuple[DataFrame, DataFrame]:
     """(per document: key, _s, sid, block, _k, size, source_size, target, times), (per block: sid, block, _shards by draw)."""
     spark = docs.sparkSession
     base = stage(docs.select(F.col(key), F.col(source).alias("_s"), word_count(F.col(text)).alias("size"), F.xxhash64(F.lit(seed), F.col(key)).alias("_k")), "mix")
@@ -104,14 +104,15 @@ def _deal(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str
     lit = base.join(F.broadcast(info), F.col("_s").eqNullSafe(F.col("_src"))).withColumn("block", F.pmod(F.col("_k"), F.col("n_blocks")).cast("int"))
     by_block = lit.groupBy("sid", "block").agg(F.sum("size").alias("w"), F.first("rest").alias("rest"), F.first("passes").alias("passes"))
     order = F.xxhash64(F.lit(seed), F.lit("order"), "sid", "block")
-    before = Window.partitionBy("sid").orderBy(order, "block").rowsBetween(Window.unboundedPreceding, -1)
-    at = Window.partitionBy("sid").orderBy(order, "block")
-    kept = by_block.withColumn("_b", F.coalesce(F.sum("w").over(before), F.lit(0))).withColumn("_n", F.row_number().over(at))
-    whole = F.col("_b") + F.col("w") <= F.col("rest")
-    filled = F.max(F.when(whole, F.struct(F.col("_n").alias("n"), (F.col("_b") + F.col("w")).alias("w")))).over(Window.partitionBy("sid"))
-    kept = kept.withColumn("_f", filled).withColumn("_after", F.col("_n") - F.coalesce("_f.n", F.lit(0))).withColumn("_left", F.col("rest") - F.coalesce("_f.w", F.lit(0)))
-    kept = kept.withColumn("part", F.when(whole, "whole").when((F.col("_left") > 0) & (F.col("_after") <= edge_blocks), "edge").otherwise("none"))
-    kept = stage(kept.select("sid", "block", "part", "_left", "passes"), "mixblocks")
+    of, so_far = Window.partitionBy("sid"), Window.partitionBy("sid").orderBy(order, "block")
+    kept = by_block.select("*", F.lit(False).alias("_whole"), F.col("rest").alias("_left"))
+    for _ in range(passes_over_blocks):  # in order while they fit; then those among the others that still fit
+        fits = ~F.col("_whole") & (F.col("w") <= F.col("_left"))
+        kept = kept.withColumn("_c", F.sum(F.when(fits, F.col("w"))).over(so_far)).withColumn("_whole", F.col("_whole") | (fits & (F.col("_c") <= F.col("_left"))))
+        kept = kept.withColumn("_left", F.col("rest") - F.coalesce(F.sum(F.when(F.col("_whole"), F.col("w"))).over(of), F.lit(0)))
+    kept = kept.withColumn("_n", F.sum((~F.col("_whole")).cast("int")).over(so_far))
+    part = F.when(F.col("_whole"), "whole").when((F.col("_left") > 0) & (F.col("_n") <= edge_blocks), "edge").otherwise("none")
+    kept = stage(kept.select("sid", "block", part.alias("part"), "_left", "passes"), "mixblocks")
     edge = lit.join(kept.where("part = 'edge'").select("sid", "block", "_left"), ["sid", "block"]).select("sid", "_left", "size", "_k")
     chosen = edge.groupBy("sid").applyInPandas(lambda p: _best_fit(p).assign(sid=p["sid"].iloc[0])[["sid", "_k", "_take"]], "sid int, _k long, _take boolean").where("_take").select("sid", "_k").distinct()
     got = lit.join(kept.where("part = 'whole'").select("sid", "block", F.lit(1).alias("_w")), ["sid", "block"], "left")
