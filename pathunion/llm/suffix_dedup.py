@@ -8,13 +8,15 @@ that share a gram but differ go, one of each kind, to a two-stage suffix sort wh
 characters are equal windows. The earliest start of equal windows stays.
 
 Scale. One shuffle of a row per context (about one for 35 bytes of text), combined before it in each batch; the sorted
-stream behind it holds one row at a time, however hot a gram. Suffix sorts take whole gram groups up to `batch` bytes;
-a gram with more than `hot` different contexts is not sorted in one task but settled window by window with a
-partially aggregated minimum. Texts are joined twice by key. Nothing is collected.
+stream behind it holds one row at a time, however hot a gram. Suffix sorts take up to about `batch` bytes: small gram
+groups together, a larger one in parts by a hash of the context's place, each sorted by itself. What is equal across the
+parts of a group meets as the digests of the windows that came first in each part, by a partially aggregated minimum:
+one method at any size of a group. Texts are joined twice by key. Nothing is collected.
 
 Defined results: null text is empty (0 bytes, hash of nothing), shorter texts keep all; matches never cross documents;
-rows that repeat a key with the same text count as one document and get the same result; a null key takes no part in
-matching; extra columns are ignored.
+ties go to the smaller key, then to the earlier place; rows that repeat a key with the same text count as one document
+and get the same result; a null key takes no part in matching; very long texts are taken whole; an empty table gives an
+empty one; extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -175,8 +177,9 @@ def _cut_batch(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["gram", "doc", "lo", "raw"])
 
 
-def repeated_windows(doc: np.ndarray, lo: np.ndarray, raw: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray]:
-    """(document, start) of windows in these strings that start earlier in another of them, by their suffix array."""
+def repeated_windows(doc: np.ndarray, lo: np.ndarray, raw: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Windows of these strings, by their suffix array: (document, start) of those that start earlier in another of
+    them, and (string, place in it) of the first of each."""
     text, starts = joined(raw)
     order = suffix_array(text, length + 5)
     owner = np.searchsorted(starts, order, side="right") - 1
@@ -187,73 +190,78 @@ def repeated_windows(doc: np.ndarray, lo: np.ndarray, raw: list[bytes], length:
     run = np.cumsum(~common_prefixes(text, order, length))
     d, p = doc[owner], lo[owner] + place
     by = np.lexsort((p, d, run))
-    run, d, p = run[by], d[by], p[by]
+    run, d, p, owner, place = run[by], d[by], p[by], owner[by], place[by]
     first = np.ones(len(run), dtype=bool)
     first[1:] = run[1:] != run[:-1]
     lead = np.maximum.accumulate(np.where(first, np.arange(len(run)), 0))
     later = (d != d[lead]) | (p != p[lead])
-    return d[later], p[later]
+    return d[later], p[later], owner[first], place[first]
 
 
-def _as_spans(d: np.ndarray, p: np.ndarray, length: int) -> pa.RecordBatch:
+def _as_spans(d: np.ndarray, p: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, from, to) of runs of windows."""
     by = np.lexsort((p, d))
     d, p = d[by], p[by]
     new = np.ones(len(d), dtype=bool)
     new[1:] = (d[1:] != d[:-1]) | (p[1:] > p[:-1] + 1)
     at = np.flatnonzero(new)
     end = np.append(at[1:], len(d))[: len(at)] - 1
-    return pa.RecordBatch.from_arrays([pa.array(d[at], pa.int64()), pa.array(p[at].astype(np.int64)), pa.array(p[end].astype(np.int64) + length)], ["doc", "lo", "hi"])
+    return d[at], p[at].astype(np.int64), p[end].astype(np.int64) + length
+
+
+_FOUND = "doc long, lo long, hi long, a long, b long"
 
 
 def _sort_groups(length: int, batch_bytes: int):
+    """Over rows sorted by gram and part: spans (a, b null), and the first windows of parts that are not whole groups."""
+
+    def out(rows: list[tuple]) -> pa.RecordBatch:
+        doc, lo, raw = np.array([r[3] for r in rows]), np.array([r[4] for r in rows], dtype=np.int64), [r[5] for r in rows]
+        d, p, who, place = repeated_windows(doc, lo, raw, length)
+        d, p, end = _as_spans(d, p, length)
+        cut = np.array([r[2] for r in rows], dtype=bool)[who]
+        who, place = who[cut], place[cut]
+        digests = b"".join(hashlib.blake2b(raw[i][k : k + length], digest_size=16).digest() for i, k in zip(who.tolist(), place.tolist(), strict=True))
+        a = np.frombuffer(digests, dtype=np.int64).reshape(-1, 2)
+        at, n, m = lo[who] + place, len(d), len(who)
+        none = pa.nulls(n, pa.int64())
+        cols = [pa.array(np.concatenate([d, doc[who]]).astype(np.int64)), pa.array(np.concatenate([p, at]).astype(np.int64)), pa.array(np.concatenate([end, at + length]).astype(np.int64))]
+        cols += [pa.concat_arrays([none, pa.array(a[:, k].copy() if m else np.zeros(0, dtype=np.int64))]) for k in (0, 1)]
+        return pa.RecordBatch.from_arrays(cols, ["doc", "lo", "hi", "a", "b"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
         size = 0
-
-        def out(rows: list[tuple]) -> pa.RecordBatch:
-            d, p = repeated_windows(np.array([r[1] for r in rows]), np.array([r[2] for r in rows], dtype=np.int64), [r[3] for r in rows], length)
-            return _as_spans(d, p, length)
-
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if size >= batch_bytes and row[0] != held[-1][0]:
+                if size >= batch_bytes and row[:2] != held[-1][:2]:
                     yield out(held)
                     held, size = [], 0
                 held.append(row)
-                size += len(row[3])
+                size += len(row[5])
         if held:
             yield out(held)
 
     return run
 
 
-def _windows(length: int):
-    """Every window of a hot gram's contexts as two hashes."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for _, doc, lo, raw in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                h = [hashlib.blake2b(raw[i : i + length], digest_size=16).digest() for i in range(len(raw) - length + 1)]
-                a = np.frombuffer(b"".join(h), dtype=np.int64).reshape(-1, 2)
-                yield pa.RecordBatch.from_arrays([pa.array(a[:, 0].copy()), pa.array(a[:, 1].copy()), pa.array(np.full(len(h), doc)), pa.array(np.arange(lo, lo + len(h), dtype=np.int64))], ["a", "b", "doc", "p"])
-
-    return run
-
-
-def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, batch: int = 1 << 20, hot: int = 20_000) -> DataFrame:
+def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, batch: int = 1 << 20) -> DataFrame:
     """(doc, lo, hi): byte ranges, possibly overlapping, to remove from docs (id, text)."""
     rows = docs.mapInArrow(_scan(length, gram), _ROW).repartition("route").sortWithinPartitions("gram", "ctx", "doc", "lo")
     rows = stage(rows.mapInArrow(_settle, "gram long, doc long, lo int, n int, open boolean"), "repeats")
     whole = rows.where("not open").select("doc", F.col("lo").cast("long").alias("lo"), (F.col("lo") + F.col("n") - 1 + length).cast("long").alias("hi"))
     asked = rows.where("open").groupBy(F.col("doc").alias("id")).agg(F.collect_list(F.struct("gram", "lo", "n")).alias("at"))
     cut = stage(docs.join(asked, "id").select("id", "text", "at").mapInArrow(_cut(length), "gram long, doc long, lo int, raw binary"), "cuts")
-    many = cut.groupBy("gram").count().where(F.col("count") > hot).select("gram")
-    usual = cut.join(many, "gram", "left_anti").repartition("gram").sortWithinPartitions("gram", "doc", "lo")
-    partly = usual.mapInArrow(_sort_groups(length, batch), "doc long, lo long, hi long")
-    w = cut.join(many, "gram", "left_semi").mapInArrow(_windows(length), "a long, b long, doc long, p long")
-    least = w.groupBy("a", "b").agg(F.min(F.struct("doc", "p")).alias("m"))
-    late = w.join(least, ["a", "b"]).where((F.col("doc") != F.col("m.doc")) | (F.col("p") != F.col("m.p"))).select("doc", F.col("p").alias("lo"), (F.col("p") + length).alias("hi"))
-    return stage(whole.unionByName(partly).unionByName(late), "spans")
+    large = cut.groupBy("gram").agg(F.sum(F.octet_length("raw")).alias("bytes")).where(F.col("bytes") > batch)
+    large = large.select("gram", F.ceil(F.col("bytes") / batch).alias("parts"))
+    parted = cut.join(large, "gram", "left").withColumn("part", F.pmod(F.xxhash64("doc", "lo"), F.coalesce("parts", F.lit(1))))
+    parted = parted.select("gram", "part", F.col("parts").isNotNull().alias("cut"), "doc", "lo", "raw").repartition("gram", "part").sortWithinPartitions("gram", "part", "doc", "lo")
+    found = stage(parted.mapInArrow(_sort_groups(length, batch), _FOUND), "found")
+    inside = found.where("a is null").select("doc", "lo", "hi")
+    firsts = found.where("a is not null")
+    least = firsts.groupBy("a", "b").agg(F.min(F.struct("doc", "lo")).alias("m"))
+    across = firsts.join(least, ["a", "b"]).where((F.col("doc") != F.col("m.doc")) | (F.col("lo") != F.col("m.lo"))).select("doc", "lo", "hi")
+    return stage(whole.unionByName(inside).unionByName(across), "spans")
 
 
 def _remove(with_text: bool):
