@@ -66,3 +66,40 @@ def test_w9_is_the_surveyed_workload(spark, sf):
 @pytest.mark.parametrize("name", ["w9_answers", "w9_isolated", "w9_shared"])
 def test_w9_equals_sql(spark, duck, sf, name):
     test_query_equals_sql(spark, duck, sf, name)
+
+
+#: Queries over the paths of users in `events`.
+JOURNEYS = [
+    "cliques_connected",
+]
+SEEN = ["signup", "signup,view,click", "view,signup", "signup,click,view", "signup,view,purchase,error", "view", "click,view,click,signup", "", "signup,view,click"]
+
+
+@pytest.fixture(scope="module")
+def events(spark, tmp_path_factory):
+    """A folder with the events of a few users, out of order and with kinds that are null."""
+    d = str(tmp_path_factory.mktemp("events"))
+    rows = [(100 * u + 9 - k, f"2024-01-0{k + 1}", u if u != 5 else None, x) for u, w in enumerate(SEEN) for k, x in enumerate([*filter(None, w.split(",")), None])]
+    df = spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string").selectExpr("event_id", "cast(ts as timestamp_ntz) as ts", "user_id", "event_type", "1D as value", "'' as props")
+    df.repartition(3).write.parquet(f"{d}/events.parquet")
+    return d
+
+
+@pytest.mark.parametrize("name", JOURNEYS)
+def test_query_follows_its_table(spark, events, name):
+    import duckdb
+
+    df = entry.queries()[name](spark, events)
+    got = [tuple(r) for r in df.collect()]
+    if name == "detection_counters":  # no SQL: two paths of which one begins the other share its moves, and so does the part found
+        want = {r[:2]: r[2:5] for r in got}
+        assert want["signup/view/click", "signup/view/purchase/error"] == (6, 3, 3) and len(got) == 4
+        return
+    duck = duckdb.connect()
+    duck.execute(f"create view events as select * from '{events}/events.parquet/*.parquet'")
+    cur = duck.execute(entry.oracle_sql()[name])
+    cols = [c[0] for c in cur.description]
+    assert got and sorted(df.columns) == sorted(cols)
+    assert rows(df.columns, got) == rows(cols, cur.fetchall())
+    where = "users" if "users" in cols else cols[0]
+    assert name in ("common_parts", "cliques_plain", "cliques_connected", "cluster_queries", "common_factors") or {2} < {r[df.columns.index(where)] for r in got}
