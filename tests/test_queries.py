@@ -71,6 +71,7 @@ def test_w9_equals_sql(spark, duck, sf, name):
 #: Queries over the paths of users in `events`.
 JOURNEYS = [
     "cliques_connected",
+    "cliques_plain",
 ]
 SEEN = ["signup", "signup,view,click", "view,signup", "signup,click,view", "signup,view,purchase,error", "view", "click,view,click,signup", "", "signup,view,click"]
 
