@@ -72,6 +72,7 @@ def test_w9_equals_sql(spark, duck, sf, name):
 JOURNEYS = [
     "cliques_connected",
     "cliques_plain",
+    "cluster_queries",
 ]
 SEEN = ["signup", "signup,view,click", "view,signup", "signup,click,view", "signup,view,purchase,error", "view", "click,view,click,signup", "", "signup,view,click"]
 
