@@ -80,6 +80,7 @@ JOURNEYS = [
     "dfa_equivalence",
     "dfa_table",
     "dfa_minimal",
+    "expr_normalize",
 ]
 SEEN = ["signup", "signup,view,click", "view,signup", "signup,click,view", "signup,view,purchase,error", "view", "click,view,click,signup", "", "signup,view,click"]
 
