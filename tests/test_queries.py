@@ -113,3 +113,10 @@ def test_query_follows_its_table(spark, events, name):
     assert rows(df.columns, got) == rows(cols, cur.fetchall())
     where = "users" if "users" in cols else cols[0]
     assert name in ("common_parts", "cliques_plain", "cliques_connected", "cluster_queries", "common_factors") or {2} < {r[df.columns.index(where)] for r in got}
+
+
+def test_detection_is_counted_with_and_without_pruning(spark, events):
+    got = {(r["left_path"], r["right_path"]): r.asDict() for r in entry.queries()["detection_counters"](spark, events).collect()}
+    r = got["signup/view/click", "signup/view/purchase/error"]  # three comparisons: the paths, and each with the part they share
+    assert (r["cliques"], r["line_nodes"], r["all_cliques"], r["all_line_nodes"]) == (3, 12, 3, 18)
+    assert (r["all_product_nodes"], r["all_product_edges"], r["all_connected_cliques"], r["all_calls"]) == (6, 3, 3, r["calls"])
